@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, langid, quality
+from . import decontam, langid, neardup, quality
 from .scratch import table
 
 
@@ -21,5 +21,9 @@ def op4_quality_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.resample(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))[0]
 
 
-QUERIES = {f.__name__: f for f in (op2_language_id, op3_benchmark_decontamination, op4_quality_resampling)}
+def op8_dart_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.classes(table(spark, sf_dir, "documents")).drop("c1", "c2")
+
+
+QUERIES = {f.__name__: f for f in (op2_language_id, op3_benchmark_decontamination, op4_quality_resampling, op8_dart_near_duplicates)}
 ORACLE_SQL: dict[str, str] = {}
