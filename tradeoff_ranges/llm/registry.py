@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, langid, neardup, quality
+from . import counting, decontam, langid, neardup, packing, quality
 from .scratch import table
 
 
@@ -21,9 +21,17 @@ def op4_quality_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.resample(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))[0]
 
 
+def op5_binary_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.digests(packing.pieces(table(spark, sf_dir, "documents")))
+
+
 def op8_dart_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.classes(table(spark, sf_dir, "documents")).drop("c1", "c2")
 
 
-QUERIES = {f.__name__: f for f in (op2_language_id, op3_benchmark_decontamination, op4_quality_resampling, op8_dart_near_duplicates)}
+def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return counting.count(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op2_language_id, op3_benchmark_decontamination, op4_quality_resampling, op5_binary_packing, op8_dart_near_duplicates, op9_token_counts)}
 ORACLE_SQL: dict[str, str] = {}
