@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import counting, decontam, langid, neardup, packing, quality
+from . import counting, decontam, embeddings, langid, neardup, packing, quality, sharding
 from .scratch import table
 
 
@@ -25,6 +25,10 @@ def op5_binary_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.digests(packing.pieces(table(spark, sf_dir, "documents")))
 
 
+def op7_ring_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sharding.assign(table(spark, sf_dir, "documents"))
+
+
 def op8_dart_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neardup.classes(table(spark, sf_dir, "documents")).drop("c1", "c2")
 
@@ -33,5 +37,9 @@ def op9_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return counting.count(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_language_id, op3_benchmark_decontamination, op4_quality_resampling, op5_binary_packing, op8_dart_near_duplicates, op9_token_counts)}
+def op10_vector_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embeddings.links(table(spark, sf_dir, "embeddings"))
+
+
+QUERIES = {f.__name__: f for f in (op2_language_id, op3_benchmark_decontamination, op4_quality_resampling, op5_binary_packing, op7_ring_sharding, op8_dart_near_duplicates, op9_token_counts, op10_vector_near_duplicates)}
 ORACLE_SQL: dict[str, str] = {}
