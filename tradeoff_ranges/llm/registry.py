@@ -4,10 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import counting, decontam, embeddings, langid, neardup, packing, quality, sharding
+from . import counting, decontam, embeddings, html_extract, langid, neardup, packing, quality, sharding
 from .scratch import table
 
 
+def op1_html_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.extract(table(spark, sf_dir, "pages"))
+
+
 def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return langid.predict(docs, langid.fit(docs))
@@ -41,5 +45,5 @@ def op10_vector_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embeddings.links(table(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {f.__name__: f for f in (op2_language_id, op3_benchmark_decontamination, op4_quality_resampling, op5_binary_packing, op7_ring_sharding, op8_dart_near_duplicates, op9_token_counts, op10_vector_near_duplicates)}
+QUERIES = {f.__name__: f for f in (op1_html_main_text, op2_language_id, op3_benchmark_decontamination, op4_quality_resampling, op5_binary_packing, op7_ring_sharding, op8_dart_near_duplicates, op9_token_counts, op10_vector_near_duplicates)}
 ORACLE_SQL: dict[str, str] = {}
