@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import counting, decontam, embeddings, html_extract, langid, neardup, packing, quality, sharding
+from . import chat, counting, decontam, embeddings, html_extract, langid, neardup, packing, quality, sharding
 from .scratch import table
 
 
@@ -29,6 +29,11 @@ def op5_binary_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.digests(packing.pieces(table(spark, sf_dir, "documents")))
 
 
+def op6_chat_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    conversations = table(spark, sf_dir, "conversations")
+    return chat.format_turns(conversations, chat.fit(conversations))
+
+
 def op7_ring_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.assign(table(spark, sf_dir, "documents"))
 
@@ -45,5 +50,5 @@ def op10_vector_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embeddings.links(table(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {f.__name__: f for f in (op1_html_main_text, op2_language_id, op3_benchmark_decontamination, op4_quality_resampling, op5_binary_packing, op7_ring_sharding, op8_dart_near_duplicates, op9_token_counts, op10_vector_near_duplicates)}
+QUERIES = {f.__name__: f for f in (op1_html_main_text, op2_language_id, op3_benchmark_decontamination, op4_quality_resampling, op5_binary_packing, op6_chat_turns, op7_ring_sharding, op8_dart_near_duplicates, op9_token_counts, op10_vector_near_duplicates)}
 ORACLE_SQL: dict[str, str] = {}
