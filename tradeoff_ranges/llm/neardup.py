@@ -13,7 +13,8 @@ queries is that of plain sets, so there every distinct shingle weighs 1.
 Banding (24 bands of 4: a pair at 0.8 is missed with probability 3e-6) yields buckets.
 First every text is compared exactly with the smallest text of each of its buckets. Then,
 in buckets that still span several classes, all pairs of different classes whose whole
-signatures agree well enough are compared exactly as well; large buckets in many tasks.
+signatures agree well enough are compared exactly as well, large buckets in many tasks;
+a block returns only the links that join classes, fewer than it has rows.
 Classes are the connected components. Exact copies share one node from the start.
 
 Defined results: null and empty texts are each a class of their own; texts without a word
@@ -127,27 +128,41 @@ def _verified(pairs: DataFrame, base: DataFrame, nodes: DataFrame, threshold: fl
     return saved(both.where(F.col("shared") >= threshold * (size - F.col("shared")) - 1e-9).select("a", "b"), "verified")
 
 
-def _across(table: pa.Table, least: int) -> pa.Table:
-    """Pairs of one block that lie in different classes and agree at ``least`` coordinates."""
-    c = {k: table.column(k).to_numpy() for k in ("node", "component", "chunk", "lo", "hi")}
-    sig = np.frombuffer(b"".join(table.column("light").to_pylist()), np.uint16).reshape(len(c["node"]), -1)
-    first, second = np.flatnonzero(c["chunk"] == c["lo"][0]), np.flatnonzero(c["chunk"] == c["hi"][0])
-    out = []
-    for i in range(0, len(first), 64):
-        p = first[i : i + 64]
-        for j in range(0, len(second), 1024):
-            q = second[j : j + 1024]
-            apart = (c["component"][p][:, None] != c["component"][q][None, :]) & ((c["node"][p][:, None] < c["node"][q][None, :]) | (c["lo"][0] != c["hi"][0]))
-            x, y = np.nonzero(apart)
-            for k in range(0, len(x), 100_000):
-                u, v = p[x[k : k + 100_000]], q[y[k : k + 100_000]]
-                near = (sig[u] == sig[v]).sum(1) >= least
-                out.append(np.stack([np.minimum(c["node"][u[near]], c["node"][v[near]]), np.maximum(c["node"][u[near]], c["node"][v[near]])]))
-    pairs = np.unique(np.concatenate([np.zeros((2, 0), np.int64), *out], axis=1), axis=1)
-    return pa.table({"a": pairs[0], "b": pairs[1]})
-
-
-def classes(docs: DataFrame, threshold: float = 0.8, bands: int = BANDS, rows: int = ROWS, limit: int = 2048) -> DataFrame:
+def _across(block: pa.Table, threshold: float, least: int) -> pa.Table:
+    """Links of one block between different classes, as each node's root in the block.
+
+    A pair is judged in the first band it shares only: signatures that agree at fewer than
+    ``least`` coordinates are passed over, the others are compared shingle by shingle,
+    likely ones first; pairs that earlier links have joined need no more proof."""
+    c = {k: block.column(k).to_numpy() for k in ("node", "component", "chunk")}
+    band, lo, hi = (block.column(k)[0].as_py() for k in ("band", "lo", "hi"))
+    sig = np.frombuffer(b"".join(block.column("light").to_pylist()), np.uint16).reshape(len(c["node"]), -1)
+    keys = block.column("bands").combine_chunks().flatten().to_numpy().reshape(len(sig), -1)
+    earlier = keys[:, : int(np.flatnonzero((keys == band).any(0))[0])]
+    lists = block.column("sh").combine_chunks()
+    sizes = lists.value_lengths().to_numpy()
+    sets = np.split(lists.flatten().to_numpy().view(np.uint32), np.cumsum(sizes)[:-1])
+    first, second = np.flatnonzero(c["chunk"] == lo), np.flatnonzero(c["chunk"] == hi)
+    root = np.unique(c["component"], return_inverse=True)[1]  # classes first, then what links join
+    ends: list[tuple[int, int]] = []
+    for i in first.tolist():
+        q = second[second > i] if lo == hi else second
+        q = q[(root[q] != root[i]) & (np.minimum(sizes[q], sizes[i]) >= threshold * np.maximum(sizes[q], sizes[i]))]
+        agree = (sig[q] == sig[i]).sum(1)
+        q, agree = q[agree >= least], agree[agree >= least]
+        q = q[np.argsort(-agree, kind="stable")]
+        for j in q[~(earlier[q] == earlier[i]).any(1)].tolist():
+            if root[i] == root[j]:
+                continue
+            shared = np.isin(sets[i], sets[j], assume_unique=True).sum()
+            if shared >= threshold * (sizes[i] + sizes[j] - shared) - 1e-9:
+                root[root == root[j]] = root[i]
+                ends.append((i, j))
+    pairs = np.array(ends, np.int64).reshape(-1, 2)
+    return pa.table({"a": c["node"][pairs[:, 0]], "b": c["node"][pairs[:, 1]]})
+
+
+def classes(docs: DataFrame, threshold: float = 0.8, bands: int = BANDS, rows: int = ROWS, limit: int = 512) -> DataFrame:
     """doc_id, class_id, kept, c1, c2: one row for every row of ``docs``."""
     t = bands * rows
     schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, c1 long, c2 long, uid long, bands array<long>, light binary, sh array<int>"
@@ -164,17 +179,16 @@ def classes(docs: DataFrame, threshold: float = 0.8, bands: int = BANDS, rows: i
     placed = members.join(hubs.select("band"), "band").distinct().join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
     open_bands = placed.groupBy("band").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count("*").alias("n")).where("x != y and n > 2").select("band")
     rest = placed.join(open_bands, "band", "left_semi")
-    light = base.select("uid", "light").join(nodes.select("uid", F.col("c1").alias("node")), "uid").drop("uid")
-    rest = dealt(rest.join(light, "node"), "band", "node", limit)
+    full = base.select("uid", "bands", "light", "sh").join(nodes.select("uid", F.col("c1").alias("node")), "uid").drop("uid")
+    rest = dealt(rest, "band", "node", limit).join(full, "node")
     least = int(np.floor(t * (threshold - 3.5 * np.sqrt(threshold * (1 - threshold) / t))))
 
     def across(block: pa.Table) -> pa.Table:
-        return _across(block, least)
+        return _across(block, threshold, least)
 
-    more = rest.groupBy("band", "lo", "hi").applyInArrow(across, "a long, b long").distinct()
-    more = saved(more.join(tried, ["a", "b"], "left_anti"), "tried_across")
+    more = saved(rest.groupBy("band", "lo", "hi").applyInArrow(across, "a long, b long"), "links_across")
     if not more.isEmpty():
-        found = components(links.unionByName(_verified(more, base, nodes, threshold)))
+        found = components(links.unionByName(more))
 
     first = nodes.select(F.col("c1").alias("node"), "first").join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
     heads = first.groupBy("component").agg(F.min("first").alias("head"))
