@@ -1,0 +1 @@
+"""What-if analysis with two conflicting goals: frontiers, range loss, optimal ranges."""
