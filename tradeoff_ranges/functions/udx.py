@@ -14,6 +14,8 @@ from ..operators.dp import optimal_ranges
 
 POINTS = T.ArrayType(T.StructType([T.StructField("x", T.LongType()), T.StructField("y", T.LongType())]))
 
+RANGES = T.StructType([T.StructField("ds", T.StringType()), T.StructField("range_id", T.IntegerType()), *(T.StructField(k, T.LongType()) for k in ("lo_pos", "hi_pos", "total_loss"))])
+
 
 def _arrays(points) -> tuple[np.ndarray, np.ndarray]:
     pts = [(p["x"], p["y"]) for p in points]
@@ -25,12 +27,12 @@ def _reduced(x: np.ndarray, y: np.ndarray) -> list[dict]:
     return [{"x": int(a), "y": int(b)} for a, b in zip(*sc.merge(x, y, empty, empty), strict=True)]
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def cover_area_udf(pts: pd.Series, bx: pd.Series, by: pd.Series) -> pd.Series:
     return pd.Series([sc.cover(*_arrays(p), Bounds(int(x), int(y))) for p, x, y in zip(pts, bx, by, strict=True)])
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def frontier_distance_udf(a: pd.Series, b: pd.Series, bx: pd.Series, by: pd.Series) -> pd.Series:
     return pd.Series([sc.distance(*_arrays(p), *_arrays(q), Bounds(int(x), int(y))) for p, q, x, y in zip(a, b, bx, by, strict=True)])
 
@@ -54,7 +56,7 @@ def recommend(rows: pd.DataFrame, b: int) -> list[tuple[int, int, int, int]]:
     return [(k + 1, lo + 1, hi, s.total()) for k, (lo, hi) in enumerate(zip([0, *cuts[:-1]], cuts, strict=True))]
 
 
-@F.udtf(returnType="ds string, range_id int, lo_pos long, hi_pos long, total_loss long")
+@F.udtf(returnType=RANGES)
 class RecommendRanges:
     """recommend_ranges(TABLE(frontiers) PARTITION BY ds, b): one dataset a partition."""
 
