@@ -41,7 +41,8 @@ def loss_columns(spark, f: sc.Frontiers, recursion: str = "cover", kernel: str =
     """One row per range end i (1-based): loss of ranges 1..i, 2..i, .., i..i.
 
     The frontiers are broadcast, tasks own balanced sets of columns, nothing is shuffled.
-    ``kernel``: ``heights`` (running minima), ``merging`` (one growing frontier) or by size."""
+    ``kernel``: ``heights`` (running minima), ``merging`` (one growing frontier), ``scratch``
+    (every range merged anew, the baseline) or by size."""
     xs = np.unique(f.x)
     by_heights = kernel == "heights" or kernel == "auto" and len(xs) <= HEIGHT_CELLS and f.n * len(xs) * 8 <= MAX_BROADCAST_BYTES
     held = spark.sparkContext.broadcast((f, xs))
@@ -52,7 +53,12 @@ def loss_columns(spark, f: sc.Frontiers, recursion: str = "cover", kernel: str =
         for batch in batches:
             for task in batch.column(0).to_pylist():
                 for i in task:
-                    column, merges = (sc.column_by_heights(h, steps, f, i), i) if by_heights else sc.column_by_merging(f, i, recursion)
+                    if by_heights:
+                        column, merges = sc.column_by_heights(h, steps, f, i), i
+                    elif kernel == "scratch":
+                        column, merges = np.array([sc.loss_from_scratch(f, j, i) for j in range(i + 1)]), i * (i + 1) // 2
+                    else:
+                        column, merges = sc.column_by_merging(f, i, recursion)
                     yield pa.RecordBatch.from_arrays([pa.array([i + 1]), pa.array([column], pa.list_(pa.int64())), pa.array([merges])], ["i", "loss", "merges"])
 
     parts = parts or spark.sparkContext.defaultParallelism

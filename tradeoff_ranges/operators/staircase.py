@@ -119,3 +119,20 @@ def loss_from_scratch(f: Frontiers, j: int, i: int, loss: str = "sum"):
         x, y = merge(x, y, *f[k])
     total = sum(distance_sweep(x, y, *f[k], f.bounds) for k in range(j, i + 1))
     return total if loss == "sum" else total / (i - j + 1)
+
+
+def distortion(f: Frontiers, cuts: list[int]) -> tuple[float, int]:
+    """Mean distance to the range's merged frontier relative to the position's own g."""
+    total, defined, lo = 0.0, 0, 0
+    for hi in cuts:
+        x, y = f[lo]
+        for k in range(lo + 1, hi):
+            x, y = merge(x, y, *f[k])
+        whole = cover(x, y, f.bounds)
+        for k in range(lo, hi):
+            own = cover(*f[k], f.bounds)
+            if whole == own or own > 1:
+                total += (whole - own) / max(1, own - 1)
+                defined += 1
+        lo = hi
+    return total / max(1, defined), f.n - defined

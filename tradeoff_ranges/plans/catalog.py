@@ -25,6 +25,7 @@ from ..sources import grids as sources
 from ..storage import new_path, saved
 from ..streaming import upkeep
 from . import oracles as o
+from .workloads import WORKLOADS
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -663,3 +664,9 @@ def synthetic_source(spark, sf_dir):
     synthetic.register(spark)
     g = spark.read.format("tradeoff_synth").options(n=40, size=500, kind="anticorrelated").load()
     return fr.frontier(g)
+
+
+# Experiments -------------------------------------------------------------------------
+
+for _name, _run in WORKLOADS.items():
+    query(name=_name)(_run)
