@@ -53,8 +53,8 @@ class Hmm:
     """Logarithms: start, step (from, to), and one emission table per feature."""
 
     def __init__(self):
-        self.start, self.step = np.full(6, 0.1), np.full((6, 6), 0.1)
-        self.emit = [np.full((6, n), 0.5) for n in (4, 2, 5, 2)]
+        self.start, self.step = np.full(6, 0.1), np.full((6, 6), 0.5)
+        self.emit = [np.full((6, n), p) for n, p in ((4, 0.01), (2, 0.5), (5, 0.5), (2, 0.5))]  # a wrong marker is rare
         for s, (role, begins) in enumerate(STATES):
             self.start[s] += 2 * begins
             self.emit[0][s, role if begins else NO_MARKER] += 20  # built-in counts
