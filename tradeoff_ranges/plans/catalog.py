@@ -21,6 +21,7 @@ from ..operators import explore as ex
 from ..operators import frontier as fr
 from ..operators import loss as lo
 from ..operators import measures as me
+from ..sources import files
 from ..sources import grids as sources
 from ..storage import new_path, saved
 from ..streaming import upkeep
@@ -125,6 +126,18 @@ def axis_project(spark, sf_dir):
     return _t(project(sold, F.date_trunc("month", "o_orderdate"), Axis(F.col("l_extendedprice"), scale=100), Axis(F.col("l_quantity"), maximise=True))).select("t", "x", "y")
 
 
+def _scan(form: str):
+    def run(spark, sf_dir):
+        path = new_path(spark, form)
+        files.write_grids(sources.price_distance(spark, sf_dir).withColumn("t", F.col("t").cast("timestamp")), path, form, by_ds=form == "parquet")
+        return _t(files.read_grids(spark, path, form)).select("ds", "t", "x", "y")
+
+    return run
+
+
+for _form in files.FORMATS:
+    query(f"WITH {G2} SELECT 'all' AS ds, {T}, x, y FROM g", f"scan_{_form}")(_scan(_form))
+
 STATS = "count(*) AS n, count(DISTINCT x) AS n_x, round(avg(y), 4) AS avg_y, min(x) AS min_x, max(y) AS max_y"
 
 
@@ -371,6 +384,14 @@ def optimal_layers(spark, sf_dir):
     return solution(spark, 5, s.total(), s.cuts())
 
 
+@query(f"{B1}, {o.MATRIX} SELECT j, i, loss FROM L WHERE i >= 40")
+def loss_columns_stored(spark, sf_dir):
+    c = months(spark, sf_dir)
+    path = new_path(spark, "blocks")
+    files.write_columns(lo.loss_columns(spark, lo.local_frontiers(c.frontiers, c.bounds)), path, 16)
+    return lo.long_form(files.read_columns(spark, path, 40, 16))
+
+
 @query(f"{B2}, {o.MATRIX}, {o.layers(2)} SELECT i, CAST(cost AS BIGINT) AS cost, CAST(string_split(cuts, ',')[1] AS BIGINT) AS prev FROM q2")
 def optimal_layer_join(spark, sf_dir):
     c = days(spark, sf_dir)
