@@ -392,6 +392,26 @@ def loss_columns_stored(spark, sf_dir):
     return lo.long_form(files.read_columns(spark, path, 40, 16))
 
 
+@query(f"{B1}, {o.MATRIX} SELECT CAST(1 AS BIGINT) AS b, CAST(loss AS BIGINT) AS total_loss FROM L WHERE j = 1 AND i = (SELECT max(pos) FROM p) UNION ALL SELECT max(pos), 0 FROM p")
+def extreme_ranges(spark, sf_dir):
+    """Everything merged, and nothing merged."""
+    c = months(spark, sf_dir)
+    L = c.matrix()
+    return spark.createDataFrame([(b, dp.optimal_ranges(L, b, prune="seed").total()) for b in (1, c.n)], "b long, total_loss long")
+
+
+@query()
+def suggested_m(spark, sf_dir):
+    """The least number of candidates whose measured ratio reaches a target."""
+    c = months(spark, sf_dir)
+    L, rows = c.matrix(), []
+    best = dp.optimal_ranges(L, 10).total()
+    curve = [(m / c.n, me.approximation_ratio(best, ca.approx_ranges(c.frontiers, c.bounds, 10, m, c.n, mode="matrix", L=L).total())) for m in (10, 20, 40, c.n)]
+    for target in (0.8, 0.9, 0.99):
+        rows.append((target, ca.suggest_m(c.n, curve, target)))
+    return spark.createDataFrame(rows, "target double, m int")
+
+
 @query(f"{B2}, {o.MATRIX}, {o.layers(2)} SELECT i, CAST(cost AS BIGINT) AS cost, CAST(string_split(cuts, ',')[1] AS BIGINT) AS prev FROM q2")
 def optimal_layer_join(spark, sf_dir):
     c = days(spark, sf_dir)
