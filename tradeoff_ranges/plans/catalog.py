@@ -669,6 +669,18 @@ def stream_frontier(spark, sf_dir):
     return _t(upkeep.latest(spark.read.parquet(out))).select("t", "x", "y")
 
 
+@query(f"{B2} SELECT {T}, x, y FROM f")
+def stream_upkeep_with_late_rows(spark, sf_dir):
+    """Batches of raw outcomes; late rows take the side path and are merged at the end."""
+    source, out, late, check = (new_path(spark, k) for k in ("events_in", "updates", "late", "checkpoint"))
+    _outcomes(spark, sf_dir).repartition(3).write.parquet(source)
+    schema = spark.read.parquet(source).schema
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(source)
+    upkeep.write_upkeep(stream, out, late, check).awaitTermination()
+    parts = spark.read.schema("ds string, t timestamp, x long, y long").parquet(out).unionByName(spark.read.schema(schema).parquet(late).select("ds", "t", "x", "y"))
+    return _t(fr.frontier(parts)).select("t", "x", "y")
+
+
 @query(f"{B2} SELECT {T}, x, y FROM f")
 def upsert_frontier(spark, sf_dir):
     rows = _outcomes(spark, sf_dir)

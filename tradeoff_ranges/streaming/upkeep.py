@@ -67,3 +67,27 @@ def upsert_outcomes(frontiers: DataFrame, outcomes: DataFrame) -> tuple[DataFram
     new = frontier(frontiers.select("ds", "t", "x", "y").unionByName(outcomes.select("ds", "t", "x", "y")))
     changed = new.join(frontiers, ["ds", "t", "x", "y"], "left_anti").select("ds", "t").distinct()
     return new, changed
+
+
+def route_late(batch: DataFrame, newest: str, delay: str) -> tuple[DataFrame, DataFrame]:
+    """On-time and late rows of a micro-batch, against the newest time seen before it.
+    For ``foreachBatch``: late rows go to a sink of their own and are merged from there."""
+    limit = F.lit(newest).cast("timestamp") - F.expr(f"interval {delay}")
+    late = F.col("ts") < limit
+    return batch.where(~late), batch.where(late)
+
+
+def write_upkeep(outcomes: DataFrame, updates: str, late: str, checkpoint: str, delay: str = "1 day"):
+    """Starts the stream of raw outcomes: frontiers of each batch to ``updates``, rows behind
+    the newest time by more than ``delay`` to ``late``. Both are Parquet folders. After a
+    restart the newest time is learned anew; merging is idempotent, so nothing is lost."""
+    newest = {"ts": "1970-01-01"}
+
+    def each(batch: DataFrame, k: int) -> None:
+        fresh, old = route_late(batch, newest["ts"], delay)
+        frontier(fresh).write.mode("append").parquet(updates)
+        old.write.mode("append").parquet(late)
+        top = batch.agg(F.max("ts").cast("string")).first()[0]
+        newest["ts"] = max(newest["ts"], top or newest["ts"])
+
+    return outcomes.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
