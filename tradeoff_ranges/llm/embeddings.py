@@ -30,6 +30,7 @@ from .scratch import saved
 
 TABLES, WIDTH, CELL = 28, 12, 1.6
 SEED = 20_011
+SMALL = 48  # rows up to which blocks are judged together
 
 
 @lru_cache(64)
@@ -62,16 +63,36 @@ def _hash(batches, tables: int, width: int):
         yield pa.RecordBatch.from_arrays([nodes, pa.ListArray.from_arrays(offsets, pa.array(keys.ravel().view(np.int32)))], ["node", "keys"])
 
 
-def _judge(block: pa.Table, least: float) -> pa.Table:
-    """Links of one block: n_links of a node (rows it links to), and its block root."""
-    node, copies, chunk = (block.column(k).to_numpy() for k in ("node", "copies", "chunk"))
-    table, lo, hi = block.column("table")[0].as_py(), block.column("lo")[0].as_py(), block.column("hi")[0].as_py()
-    x = block.column("embedding").combine_chunks().flatten().to_numpy().astype(np.float64).reshape(len(node), -1)
+def _unit(flat: np.ndarray, rows: int) -> np.ndarray:
+    x = flat.astype(np.float64).reshape(rows, -1)
     x /= np.abs(x).max(1, keepdims=True)
     x /= np.linalg.norm(x, axis=1, keepdims=True)
-    keys = block.column("keys").combine_chunks().flatten().to_numpy().reshape(len(node), -1)[:, :table]
+    return x
+
+
+class _Forest:
+    """Counts of links and joined roots over the rows of one batch."""
+
+    def __init__(self, copies: np.ndarray):
+        self.copies, self.links, self.root = copies, np.zeros(len(copies), np.int64), np.arange(len(copies))
+
+    def add(self, a: np.ndarray, b: np.ndarray) -> None:
+        root = self.root
+        np.add.at(self.links, a, self.copies[b])
+        np.add.at(self.links, b, self.copies[a])
+        while True:
+            ra, rb = root[a], root[b]
+            apart = ra != rb
+            if not apart.any():
+                break
+            np.minimum.at(root, np.maximum(ra, rb)[apart], np.minimum(ra, rb)[apart])
+            while (root[root] != root).any():
+                root = self.root = root[root]
+
+
+def _judge_large(x: np.ndarray, keys: np.ndarray, chunk: np.ndarray, lo: int, hi: int, least: float, at: int, forest: _Forest) -> None:
+    """One block by matrix products. ``keys``: of the tables before this one."""
     first, second = np.flatnonzero(chunk == lo), np.flatnonzero(chunk == hi)
-    links, root = np.zeros(len(node), np.int64), np.arange(len(node))
     for i in range(0, len(first), 256):
         p = first[i : i + 256]
         u, v = np.nonzero(x[p] @ x[second].T >= least)
@@ -81,19 +102,62 @@ def _judge(block: pa.Table, least: float) -> pa.Table:
         for k in range(0, len(u), 200_000):
             a, b = u[k : k + 200_000], v[k : k + 200_000]
             new = ~(keys[a] == keys[b]).any(1)
-            a, b = a[new], b[new]
-            np.add.at(links, a, copies[b])
-            np.add.at(links, b, copies[a])
-            while True:
-                ra, rb = root[a], root[b]
-                apart = ra != rb
-                if not apart.any():
-                    break
-                np.minimum.at(root, np.maximum(ra, rb)[apart], np.minimum(ra, rb)[apart])
-                while (root[root] != root).any():
-                    root = root[root]
-    some = links > 0
-    return pa.table({"node": node[some], "n_links": links[some], "root": node[root][some]})
+            forest.add(at + a[new], at + b[new])
+
+
+def _judge_small(x: np.ndarray, keys: np.ndarray, table: np.ndarray, group: np.ndarray, least: float, at: np.ndarray, forest: _Forest) -> None:
+    """All blocks of few rows at once: rows side by side, two apart, and so on."""
+    step, before = 1, np.arange(keys.shape[1])
+    while step < len(group):
+        a = np.flatnonzero(group[step:] == group[:-step])
+        if not len(a):
+            break
+        b = a + step
+        near = np.einsum("ij,ij->i", x[a], x[b]) >= least
+        a, b = a[near], b[near]
+        new = ~((keys[a] == keys[b]) & (before < table[a][:, None])).any(1)
+        forest.add(at[a[new]], at[b[new]])
+        step += 1
+
+
+def _judge(rows: pa.Table, starts: np.ndarray, least: float) -> pa.RecordBatch:
+    """Links of whole blocks: for rows that have any, node, n_links and a root of their class."""
+    node, copies, chunk, lo, hi, table = (rows.column(k).to_numpy() for k in ("node", "copies", "chunk", "lo", "hi", "table"))
+    keys = rows.column("keys").combine_chunks().flatten().to_numpy().reshape(len(node), -1)
+    vectors = rows.column("embedding").combine_chunks()
+    dims, flat = vectors.value_lengths().to_numpy(), vectors.flatten().to_numpy()
+    ends = np.concatenate([[0], np.cumsum(dims)])
+    forest, sizes = _Forest(copies), np.diff(np.append(starts, len(node)))
+    group = np.repeat(np.arange(len(starts)), sizes)
+    for k in np.flatnonzero((sizes > SMALL) | (lo[starts] != hi[starts])):
+        s, e = starts[k], starts[k] + sizes[k]
+        _judge_large(_unit(flat[ends[s] : ends[e]], e - s), keys[s:e, : table[s]], chunk[s:e], lo[s], hi[s], least, s, forest)
+    small = (sizes <= SMALL) & (lo[starts] == hi[starts])
+    for dim in np.unique(dims[starts][small]):
+        at = np.flatnonzero((small & (dims[starts] == dim))[group])
+        _judge_small(_unit(flat[ends[at][:, None] + np.arange(dim)], len(at)), keys[at], table[at], group[at], least, at, forest)
+    some = forest.links > 0
+    return pa.RecordBatch.from_arrays([pa.array(node[some]), pa.array(forest.links[some]), pa.array(node[forest.root[some]])], ["node", "n_links", "root"])
+
+
+def _judge_stream(batches, least: float):
+    """Rows come sorted by block; a block that a batch cuts waits for its rest."""
+    rest = None
+    for batch in batches:
+        rows = pa.Table.from_batches([batch]) if rest is None else pa.concat_tables([rest, pa.Table.from_batches([batch])])
+        if not rows.num_rows:
+            continue
+        new = np.zeros(rows.num_rows, bool)
+        new[0] = True
+        for k in ("bucket", "lo", "hi"):
+            v = rows.column(k).to_numpy()
+            new[1:] |= v[1:] != v[:-1]
+        starts = np.flatnonzero(new)
+        if len(starts) > 1:
+            yield _judge(rows.slice(0, starts[-1]), starts[:-1], least)
+        rest = rows.slice(starts[-1])
+    if rest is not None and rest.num_rows:
+        yield _judge(rest, np.zeros(1, np.int64), least)
 
 
 def links(vectors: DataFrame, least: float = 0.98, tables: int = TABLES, width: int = WIDTH, limit: int = 2048) -> DataFrame:
@@ -110,10 +174,8 @@ def links(vectors: DataFrame, least: float = 0.98, tables: int = TABLES, width:
     # full rows join only where a bucket has company
     placed = dealt(members, "bucket", "node", limit).drop("bucket_rows").join(of.drop("label"), "node")
 
-    def judge(block: pa.Table) -> pa.Table:
-        return _judge(block, least)
-
-    found = saved(placed.groupBy("bucket", "lo", "hi").applyInArrow(judge, "node long, n_links long, root long"), "links")
+    blocks = placed.repartition("bucket", "lo", "hi").sortWithinPartitions("bucket", "lo", "hi")
+    found = saved(blocks.mapInArrow(partial(_judge_stream, least=least), "node long, n_links long, root long"), "links")
     n_links = found.groupBy("node").agg(F.sum("n_links").alias("others"))
     groups = components(found.select(F.col("node").alias("a"), F.col("root").alias("b")))
     known = nodes.select("node", "label", "h1", "h2", "first_id", "copies").join(n_links, "node", "left").join(groups, "node", "left").withColumn("component", F.coalesce("component", "node"))
