@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 from . import textvec as tv
 from .blocks import dealt
 from .components import components
-from .scratch import saved
+from .scratch import dropped, saved, unused
 
 WIDTH, BANDS, ROWS = 5, 24, 4
 _STEP, _STRIP = np.uint64(0xD6E8FEB86659FD93), np.uint64(0xA0761D6478BD642F)
@@ -47,7 +47,7 @@ def _throw(elements: np.ndarray, weights: np.ndarray, owner: np.ndarray, reach:
     for strip in range(max(0, int(np.ceil(np.log2(weights.max())))) + 1 if len(weights) else 0):
         low, width = (0.0, 1.0) if strip == 0 else (2.0 ** (strip - 1), 2.0 ** (strip - 1))
         at = np.flatnonzero(weights > low)
-        seed = elements[at] + np.uint64(strip) * _STRIP
+        seed = elements[at] + np.uint64(strip * int(_STRIP) % 2**64)
         rank = np.zeros(len(at))
         while len(at):
             seed = seed + _STEP
@@ -105,7 +105,7 @@ def _sign(batches, bands: int, rows: int):
             lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([np.zeros(0, np.int32), *short])))
             ends = np.arange(0, len(sets) * bands + 1, bands, dtype=np.int32)
             keys = pa.ListArray.from_arrays(pa.array(ends), pa.array(band_hashes(signature, bands, rows).ravel()), mask=pa.array(none))
-            light = pa.array([x.tobytes() for x in signature.astype(np.uint16)], pa.binary())
+            light = pa.array([x.tobytes() for x in signature.astype(np.uint8)], pa.binary())
             rest = batch.slice(a, b - a)
             yield pa.RecordBatch.from_arrays([*(rest.column(k) for k in ("doc_id", "c1", "c2", "uid")), keys, light, lists], ["doc_id", "c1", "c2", "uid", "bands", "light", "sh"])
 
@@ -116,12 +116,9 @@ def _content(docs: DataFrame) -> list:
     return [F.when(some, F.xxhash64(F.lit(k), "text")).alias(f"c{k}") for k in (1, 2)]
 
 
-def _verified(pairs: DataFrame, base: DataFrame, nodes: DataFrame, threshold: float) -> DataFrame:
+def _verified(pairs: DataFrame, sets: DataFrame, threshold: float) -> DataFrame:
     """The pairs (a, b) of nodes whose shingle sets have a Jaccard similarity of ``threshold``."""
-    wanted = pairs.select("a").unionByName(pairs.select(F.col("b").alias("a"))).distinct()
-    chosen = nodes.select("c1", "uid").join(wanted, F.col("c1") == F.col("a"), "left_semi").select(F.col("uid").alias("one"))
-    sets = saved(base.select("uid", "c1", "sh").join(chosen, F.col("uid") == F.col("one"), "left_semi").select("c1", "sh"), "shingle_sets")
-    left, right = sets.select(F.col("c1").alias("a"), F.col("sh").alias("x")), sets.select(F.col("c1").alias("b"), F.col("sh").alias("y"))
+    left, right = sets.select(F.col("node").alias("a"), F.col("sh").alias("x")), sets.select(F.col("node").alias("b"), F.col("sh").alias("y"))
     size = F.size("x") + F.size("y")
     fits = F.least(F.size("x"), F.size("y")) >= threshold * F.greatest(F.size("x"), F.size("y"))
     both = pairs.join(left, "a").join(right, "b").where(fits).withColumn("shared", F.size(F.array_intersect("x", "y")))
@@ -136,12 +133,12 @@ def _across(block: pa.Table, threshold: float, least: int) -> pa.Table:
     likely ones first; pairs that earlier links have joined need no more proof."""
     c = {k: block.column(k).to_numpy() for k in ("node", "component", "chunk")}
     band, lo, hi = (block.column(k)[0].as_py() for k in ("band", "lo", "hi"))
-    sig = np.frombuffer(b"".join(block.column("light").to_pylist()), np.uint16).reshape(len(c["node"]), -1)
+    sig = np.frombuffer(b"".join(block.column("light").to_pylist()), np.uint8).reshape(len(c["node"]), -1)
     keys = block.column("bands").combine_chunks().flatten().to_numpy().reshape(len(sig), -1)
     earlier = keys[:, : int(np.flatnonzero((keys == band).any(0))[0])]
     lists = block.column("sh").combine_chunks()
     sizes = lists.value_lengths().to_numpy()
-    sets = np.split(lists.flatten().to_numpy().view(np.uint32), np.cumsum(sizes)[:-1])
+    flat, at = lists.flatten().to_numpy().view(np.uint32), np.concatenate([[0], np.cumsum(sizes)])
     first, second = np.flatnonzero(c["chunk"] == lo), np.flatnonzero(c["chunk"] == hi)
     root = np.unique(c["component"], return_inverse=True)[1]  # classes first, then what links join
     ends: list[tuple[int, int]] = []
@@ -151,13 +148,19 @@ def _across(block: pa.Table, threshold: float, least: int) -> pa.Table:
         agree = (sig[q] == sig[i]).sum(1)
         q, agree = q[agree >= least], agree[agree >= least]
         q = q[np.argsort(-agree, kind="stable")]
-        for j in q[~(earlier[q] == earlier[i]).any(1)].tolist():
-            if root[i] == root[j]:
-                continue
-            shared = np.isin(sets[i], sets[j], assume_unique=True).sum()
-            if shared >= threshold * (sizes[i] + sizes[j] - shared) - 1e-9:
-                root[root == root[j]] = root[i]
-                ends.append((i, j))
+        q = q[~(earlier[q] == earlier[i]).any(1)]
+        own = flat[at[i] : at[i + 1]]
+        while len(q):
+            part, q = q[:64], q[64:]
+            ends_at = np.cumsum(sizes[part])
+            values = flat[np.repeat(at[part] - (ends_at - sizes[part]), sizes[part]) + np.arange(ends_at[-1])]
+            found = own[np.minimum(np.searchsorted(own, values), len(own) - 1)] == values
+            shared = np.add.reduceat(found, ends_at - sizes[part], dtype=np.int64)
+            for j in part[shared >= threshold * (sizes[part] + sizes[i] - shared) - 1e-9].tolist():
+                if root[i] != root[j]:
+                    root[root == root[j]] = root[i]
+                    ends.append((i, j))
+            q = q[root[q] != root[i]]
     pairs = np.array(ends, np.int64).reshape(-1, 2)
     return pa.table({"a": c["node"][pairs[:, 0]], "b": c["node"][pairs[:, 1]]})
 
@@ -170,17 +173,19 @@ def classes(docs: DataFrame, threshold: float = 0.8, bands: int = BANDS, rows: i
     nodes = saved(base.where("c1 is not null").groupBy("c1").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "uid")).alias("first"), F.min("uid").alias("uid")), "texts")
 
     members = base.where("bands is not null").select(F.explode("bands").alias("band"), F.col("c1").alias("node"))
-    hubs = saved(members.groupBy("band").agg(F.min("node").alias("hub"), F.max("node").alias("last")).where("hub != last").select("band", "hub"), "hubs")
-    tried = saved(members.join(hubs, "band").where("node != hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct(), "tried")
-    links = _verified(tried, base, nodes, threshold)
+    hubs = members.groupBy("band").agg(F.min("node").alias("hub"), F.max("node").alias("last")).where("hub != last").select("band", "hub")
+    multi = saved(members.join(hubs, "band").select("band", "node", "hub").distinct(), "buckets")
+    # only texts that share a bucket are looked at further
+    chosen = nodes.select("c1", "uid").join(multi.select(F.col("node").alias("c1")).distinct(), "c1", "left_semi").select(F.col("uid").alias("one"))
+    full = saved(base.select("uid", F.col("c1").alias("node"), "bands", "light", "sh").join(chosen, F.col("uid") == F.col("one"), "left_semi").drop("uid"), "candidates")
+    pairs = multi.where("node != hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
+    links = _verified(pairs, full.select("node", "sh"), threshold)
     found = components(links)
 
     # Buckets whose members still lie in several classes: all pairs across classes.
-    placed = members.join(hubs.select("band"), "band").distinct().join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    placed = multi.select("band", "node").join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
     open_bands = placed.groupBy("band").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count("*").alias("n")).where("x != y and n > 2").select("band")
-    rest = placed.join(open_bands, "band", "left_semi")
-    full = base.select("uid", "bands", "light", "sh").join(nodes.select("uid", F.col("c1").alias("node")), "uid").drop("uid")
-    rest = dealt(rest, "band", "node", limit).join(full, "node")
+    rest = dealt(placed.join(open_bands, "band", "left_semi"), "band", "node", limit).join(full, "node")
     least = int(np.floor(t * (threshold - 3.5 * np.sqrt(threshold * (1 - threshold) / t))))
 
     def across(block: pa.Table) -> pa.Table:
@@ -194,19 +199,21 @@ def classes(docs: DataFrame, threshold: float = 0.8, bands: int = BANDS, rows: i
     heads = first.groupBy("component").agg(F.min("first").alias("head"))
     placed = first.select("node", "component").join(heads, "component").select(F.col("node").alias("c1"), "head")
     out = base.select("doc_id", "uid", "c1", "c2").join(placed, "c1", "left")
-    return out.select("doc_id", F.when(F.col("head").isNull(), F.col("doc_id")).otherwise(F.col("head.doc_id")).alias("class_id"), F.coalesce(F.col("uid") == F.col("head.uid"), F.lit(True)).alias("kept"), "c1", "c2")
+    out = saved(out.select("doc_id", F.when(F.col("head").isNull(), F.col("doc_id")).otherwise(F.col("head.doc_id")).alias("class_id"), F.coalesce(F.col("uid") == F.col("head.uid"), F.lit(True)).alias("kept"), "c1", "c2"), "classes")
+    dropped(base, nodes, multi, full, links, more)
+    return out
 
 
 def keep_first(docs: DataFrame, threshold: float = 0.8) -> DataFrame:
     """One row of each class, with all its columns."""
-    names = {c: f"near_dup_{c}" for c in ("c1", "c2", "id", "copies")}
+    names = {c: unused(docs, f"near_dup_{c}") for c in ("c1", "c2", "id", "copies", "own1", "own2")}
     rows = classes(docs, threshold)
     keys = rows.where("c1 is not null").groupBy("doc_id", "c1", "c2").agg(F.max("kept").alias("kept"), F.count("*").alias("copies")).where("kept")
     keys = keys.select(F.col("doc_id").alias(names["id"]), *(F.col(c).alias(names[c]) for c in ("c1", "c2", "copies")))
     c1, c2 = _content(docs)
-    hashed = docs.select("*", c1.alias("own_c1"), c2.alias("own_c2"))
-    bare = hashed.where("own_c1 is null").select(docs.columns)
-    kept = hashed.join(keys, (F.col("own_c1") == F.col(names["c1"])) & (F.col("own_c2") == F.col(names["c2"])) & F.col("doc_id").eqNullSafe(F.col(names["id"])))
+    hashed = docs.select("*", c1.alias(names["own1"]), c2.alias(names["own2"]))
+    bare = hashed.where(F.col(names["own1"]).isNull()).select(docs.columns)
+    kept = hashed.join(keys, (F.col(names["own1"]) == F.col(names["c1"])) & (F.col(names["own2"]) == F.col(names["c2"])) & F.col("doc_id").eqNullSafe(F.col(names["id"])))
     single = kept.where(F.col(names["copies"]) == 1).select(docs.columns)
     repeated = kept.where(F.col(names["copies"]) > 1).dropDuplicates([names["c1"], names["c2"], names["id"]]).select(docs.columns)
     return single.unionByName(repeated).unionByName(bare)
