@@ -17,8 +17,7 @@ ORACLE_SQL = None
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    _, (ratio, cut) = quality.resample(docs, table(spark, sf_dir, "labels"))
-    return quality.keep_selected(docs, ratio, cut)
+    return quality.keep_selected(docs, *quality.selection(docs, table(spark, sf_dir, "labels")))
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

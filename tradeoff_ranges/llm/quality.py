@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .scratch import saved
+from .scratch import dropped, saved, unused
 
 REPEAT = np.uint64(0)  # the bigram of a token and itself, whatever the token
 SCALE = 1_000_000  # sums are kept as whole millionths
@@ -111,7 +111,7 @@ ROW_HASH = "row_hash_for_gumbel_noise"
 
 
 def _with_hash(docs: DataFrame) -> DataFrame:
-    return docs.select("*", F.xxhash64("doc_id", "text").alias(ROW_HASH))
+    return docs.select("*", F.xxhash64("doc_id", "text").alias(unused(docs, ROW_HASH)))
 
 
 def weigh(docs: DataFrame, ratio: np.ndarray) -> DataFrame:
@@ -181,6 +181,13 @@ def resample(docs: DataFrame, labels: DataFrame, k: int | None = None, max_label
     return weighed.withColumn("selected", F.col("perturbed") >= F.lit(cut)), (ratio, cut)
 
 
+def selection(docs: DataFrame, labels: DataFrame, **how) -> tuple[np.ndarray, int]:
+    """The model alone, for ``keep_selected``."""
+    weighed, model = resample(docs, labels, **how)
+    dropped(weighed)
+    return model
+
+
 def keep_selected(docs: DataFrame, ratio: np.ndarray, cut: int) -> DataFrame:
     """The selected rows with all their columns: the same sums, computed again row by row."""
     held = docs.sparkSession.sparkContext.broadcast(ratio)
