@@ -39,10 +39,11 @@ def timed(f: Callable):
 
 
 def sequence(spark: SparkSession, sf_dir: str, n: int, kind: str = "independent", law: str = "none") -> tuple[DataFrame, Bounds]:
-    """Frontiers (ds, pos, x, y) of the first n of about n order number blocks."""
-    last = sources.table(spark, sf_dir, "lineitem").agg(F.max("l_orderkey")).first()[0]
-    g = saved(sources.family(spark, sf_dir, kind, width=max(1, (last + 1) // n), law=law), "grids")
-    f = saved(with_positions(frontier(g)).where(F.col("pos") <= n).select("ds", "pos", "x", "y"), "frontiers")
+    """Frontiers (ds, pos, x, y) of n even blocks that hold all order numbers; where the table
+    has fewer orders than n, every order is a block."""
+    span = sources.orders_span(spark, sf_dir)
+    g = saved(sources.family(spark, sf_dir, kind, law=law, blocks=(min(n, span), span)), "grids")
+    f = saved(with_positions(frontier(g)).select("ds", "pos", "x", "y"), "frontiers")
     return f, Bounds.of(g)
 
 

@@ -82,14 +82,20 @@ def sequence_value(law: str, t: Column) -> Column:
     return F.when(F.pmod(uniform_integer(block, 9), F.lit(2)) == 0, normal).otherwise(exponential)
 
 
-def family(spark: SparkSession, sf_dir: str, kind: str, width: int | None = None, law: str = "none") -> DataFrame:
-    """G3: t the month, or the order number div ``width``; x, y in 0..9999 of the named kind."""
+def orders_span(spark: SparkSession, sf_dir: str) -> int:
+    """Order numbers run below this."""
+    return table(spark, sf_dir, "lineitem").agg(F.max("l_orderkey")).first()[0] + 1
+
+
+def family(spark: SparkSession, sf_dir: str, kind: str, width: int | None = None, law: str = "none", blocks: tuple[int, int] | None = None) -> DataFrame:
+    """G3: t the month, or the order number div ``width``, or its block among ``blocks[0]``
+    even blocks of all numbers below ``blocks[1]``; x, y in 0..9999 of the named kind."""
     days = F.datediff(F.to_date("l_shipdate"), F.to_date(F.lit(ORIGIN)))
     u1 = _clamp(F.floor((F.col("l_extendedprice") - 900) / 10.41))
     u2 = _clamp(F.expr(f"datediff(to_date(l_shipdate), DATE'{ORIGIN}') * 10000L div 2500"))
     lines = table(spark, sf_dir, "lineitem")
-    if width:
-        t = F.expr(f"l_orderkey div {width}")
+    if width or blocks:
+        t = F.expr(f"l_orderkey div {width}" if width else f"cast(l_orderkey as bigint) * {blocks[0]} div {blocks[1]}")
         rows = lines.select(t.cast("long").alias("t"), u1.alias("u1"), u2.alias("u2"))
     else:
         rows = _sold(spark, sf_dir).select((F.year("o_orderdate") * 12 + F.month("o_orderdate") - 1995 * 12 - 1).cast("long").alias("t"), u1.alias("u1"), u2.alias("u2"))
