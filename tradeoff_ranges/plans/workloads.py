@@ -56,67 +56,96 @@ def frame(spark, rows) -> DataFrame:
     return spark.createDataFrame(rows, SCHEMA)
 
 
-def w1_loss_matrix(spark, sf_dir, sizes=(50, 100), more=(200, 400), kind="anticorrelated"):
-    """Loss matrix: every range from scratch against the incremental forms."""
+KINDS = ("independent", "correlated", "anticorrelated")
+
+
+def lengths(spark, sf_dir, sizes) -> list[int]:
+    """The sizes that the table can fill: larger ones become the number of its orders, once."""
+    span = sources.orders_span(spark, sf_dir)
+    return sorted({min(n, span) for n in sizes})
+
+
+def w1_loss_matrix(spark, sf_dir, sizes=(50, 100), more=(200, 400, 1000, 2000), kinds=KINDS):
+    """Loss matrix: the incremental forms at all n, every range from scratch at ``sizes`` only."""
     out = []
-    for n in [*sizes, *more]:
-        _, _, f = local(spark, sf_dir, n, kind)
-        for kernel in ("scratch", "merging", "heights"):
-            if kernel == "scratch" and n not in sizes:
-                continue
-            got, s = timed(lambda f=f, k=kernel: lo.loss_columns(spark, f, kernel=k).agg(F.sum("merges"), F.sum(F.aggregate("loss", F.lit(0).cast("long"), lambda a, x: a + x))).first())
-            out.append(row("w1", kernel, kind, f.n, seconds=s, visited=got[0], loss=got[1]))
+    for kind in kinds:
+        for n in lengths(spark, sf_dir, [*sizes, *more]):
+            _, _, f = local(spark, sf_dir, n, kind)
+            for kernel in ("scratch", "merging", "heights"):
+                if kernel == "scratch" and n not in sizes:
+                    continue
+                got, s = timed(lambda f=f, k=kernel: lo.loss_columns(spark, f, kernel=k).agg(F.sum("merges"), F.sum(F.aggregate("loss", F.lit(0).cast("long"), lambda a, x: a + x))).first())
+                out.append(row("w1", kernel, kind, f.n, seconds=s, visited=got[0], loss=got[1]))
     return frame(spark, out)
 
 
-def w2_dp_forms(spark, sf_dir, sizes=(40, 80), b=5):
-    """Dynamic program: matrix first, recomputed incrementally, recomputed from scratch."""
+def w2_dp_forms(spark, sf_dir, sizes=(50, 100, 200, 400), scratch=(50,), b=20):
+    """Dynamic program: matrix first, recomputed incrementally, recomputed from scratch (at
+    the n of ``scratch`` only)."""
     out = []
     for n in sizes:
         _, _, f = local(spark, sf_dir, n)
         s, sec = timed(lambda f=f: dp.optimal_ranges(lo.as_matrix(lo.loss_columns(spark, f), f.n), b))
         out.append(row("w2", "matrix", n=f.n, b=b, seconds=sec, visited=s.visited, loss=s.total()))
         for name, amortise in (("online", True), ("online_scratch", False)):
-            s, sec = timed(lambda f=f, a=amortise: dp.optimal_ranges_online(spark, f, b, a))
-            out.append(row("w2", name, n=f.n, b=b, seconds=sec, visited=s.visited, loss=s.total()))
+            if amortise or n in scratch:
+                s, sec = timed(lambda f=f, a=amortise: dp.optimal_ranges_online(spark, f, b, a))
+                out.append(row("w2", name, n=f.n, b=b, seconds=sec, visited=s.visited, loss=s.total()))
     return frame(spark, out)
 
 
-def _algorithms(workload, frontiers, bounds, f, b, m, ds=""):
-    """Exact, both prunings and the heuristic on one sequence."""
-    spark, out = frontiers.sparkSession, []
-    L, sec_L = timed(lambda: lo.as_matrix(lo.loss_columns(spark, f), f.n))
+def _exact(workload, L, b, sec_L, ds=""):
+    """The optimum, and rows of the unpruned and both pruned programs on a known matrix."""
+    out, n = [row(workload, "matrix_only", ds, len(L), seconds=sec_L, visited=len(L) * (len(L) - 1) // 2)], len(L)
     best = None
     for name, prune in (("full", None), ("seed", "seed"), ("floor", "floor")):
         s, sec = timed(lambda p=prune: dp.optimal_ranges(L, b, prune=p))
         best = s.total()
-        out.append(row(workload, name, ds, f.n, b, seconds=sec, visited=s.visited, loss=best, epsilon=1))
-    out.append(row(workload, "matrix_only", ds, f.n, seconds=sec_L, visited=f.n * (f.n - 1) // 2))
-    cuts, sec_c = timed(lambda: ca.candidate_cuts(frontiers, bounds, m, f.n))
-    out.append(row(workload, "candidates_only", ds, f.n, m=m, seconds=sec_c, visited=f.n - 1))
-    s, sec = timed(lambda: ca.approx_ranges(frontiers, bounds, b, n=f.n, cuts=cuts))
-    out.append(row(workload, "approx", ds, f.n, b, len(cuts), sec, s.visited, s.total(), 0, best / s.total() if s.total() else 1))
-    s, sec = timed(lambda: ca.approx_ranges(frontiers, bounds, b, n=f.n, cuts=cuts, mode="matrix", L=L))
-    out.append(row(workload, "approx_matrix", ds, f.n, b, len(cuts), sec, s.visited, s.total(), 0, best / s.total() if s.total() else 1))
+        out.append(row(workload, name, ds, n, b, seconds=sec, visited=s.visited, loss=best, epsilon=1))
+    return best, out
+
+
+def _heuristic(workload, frontiers, bounds, L, b, m, best, ds=""):
+    """Rows of the heuristic with m candidates."""
+    n, out = len(L), []
+    cuts, sec_c = timed(lambda: ca.candidate_cuts(frontiers, bounds, m, n))
+    out.append(row(workload, "candidates_only", ds, n, m=m, seconds=sec_c, visited=n - 1))
+    for name, how in (("approx", {}), ("approx_matrix", {"mode": "matrix", "L": L})):
+        s, sec = timed(lambda how=how: ca.approx_ranges(frontiers, bounds, b, n=n, cuts=cuts, **how))
+        out.append(row(workload, name, ds, n, b, len(cuts), sec, s.visited, s.total(), 0, best / s.total() if s.total() else 1))
     return out
 
 
-def w3_by_n(spark, sf_dir, sizes=(100, 200, 400), b=20, m=100):
+def _matrix(spark, f) -> tuple[np.ndarray, float]:
+    """The matrix in the order that the programs read, so that they don't copy it."""
+    return timed(lambda: np.asfortranarray(lo.as_matrix(lo.loss_columns(spark, f), f.n)))
+
+
+def w3_by_n(spark, sf_dir, sizes=(100, 500, 1000, 2000, 5000, 10000), b=20, m=100):
     out = []
-    for n in sizes:
+    for n in lengths(spark, sf_dir, sizes):
         frontiers, bounds, f = local(spark, sf_dir, n)
-        out += _algorithms("w3", frontiers, bounds, f, b, min(m, f.n))
+        L, sec = _matrix(spark, f)
+        best, rows = _exact("w3", L, b, sec)
+        out += rows + _heuristic("w3", frontiers, bounds, L, b, min(m, f.n), best)
     return frame(spark, out)
 
 
-def w4_by_b(spark, sf_dir, n=400, ranges=(10, 20, 50, 100), m=100):
+def w4_by_b(spark, sf_dir, n=5000, ranges=(10, 20, 50, 100), m=100):
     frontiers, bounds, f = local(spark, sf_dir, n)
-    return frame(spark, [r for b in ranges for r in _algorithms("w4", frontiers, bounds, f, b, min(m, f.n))])
+    L, sec = _matrix(spark, f)
+    out = []
+    for b in ranges:
+        best, rows = _exact("w4", L, b, sec)
+        out += rows + _heuristic("w4", frontiers, bounds, L, b, min(m, f.n), best)
+    return frame(spark, out)
 
 
-def w5_by_m(spark, sf_dir, n=400, b=50, cuts=(50, 100, 200, 400)):
+def w5_by_m(spark, sf_dir, n=5000, b=100, cuts=(100, 200, 500, 1000, 2000, 5000)):
     frontiers, bounds, f = local(spark, sf_dir, n)
-    return frame(spark, [r for m in cuts for r in _algorithms("w5", frontiers, bounds, f, b, min(m, f.n)) if r[1].startswith("approx")])
+    L, _ = _matrix(spark, f)
+    best = dp.optimal_ranges(L, b).total()
+    return frame(spark, [r for m in sorted({min(m, f.n) for m in cuts}) for r in _heuristic("w5", frontiers, bounds, L, b, m, best) if r[1].startswith("approx")])
 
 
 def _one_dataset(pdf: pd.DataFrame, workload: str, b: int, m: int, bx: int, by: int) -> pd.DataFrame:
@@ -160,63 +189,135 @@ def per_dataset(grids: DataFrame, workload: str, b: int, m: int) -> DataFrame:
 
 def w6_real(spark, sf_dir, b=20, m=100):
     pairs = saved(sources.price_duration_by_pair(spark, sf_dir), "pairs")
-    types = saved(sources.price_distance(spark, sf_dir, pooled=False), "types")
-    return per_dataset(pairs, "w6_pairs", b, m).unionByName(per_dataset(types, "w6_types", b, m))
+    out = per_dataset(pairs, "w6_pairs", b, m)
+    for unit in ("day", "hour"):
+        types = saved(sources.price_distance(spark, sf_dir, unit, pooled=False), "types")
+        out = out.unionByName(per_dataset(types, f"w6_types_{unit}", b, m))
+    return out
 
 
-def _distortions(workload, f, L, rates, ds):
-    out = []
-    for rate in rates:
-        b = max(1, round(f.n * rate / 100))
-        uniform = bl.uniform_cuts(f.n, b)
-        s = dp.optimal_ranges(L, len(uniform), prune="floor")
-        for name, cuts in (("optimal", s.cuts()), ("uniform", uniform)):
+def _distortions(workload, f, L, rates, ds, others=lambda b: {}):
+    """Optimal and uniform ranges at every b / n, and further cut lists of as many ranges."""
+    out, parts = [], [bl.uniform_cuts(f.n, max(1, round(f.n * rate / 100))) for rate in rates]
+    best = dp.optimal_ranges(L, max(len(u) for u in parts))  # its layers answer for every smaller b
+    for rate, uniform in zip(rates, parts, strict=True):
+        b = len(uniform)
+        for name, cuts in {"optimal": best.cuts(b), "uniform": uniform, **others(b)}.items():
             loss = sum(int(L[a, e - 1]) for a, e in zip([0, *cuts], cuts, strict=False))
             out.append(row(workload, name, f"{ds} b/n={rate}%", f.n, len(cuts), loss=loss, delta=sc.distortion(f, cuts)[0]))
     return out
 
 
+def _gaps(f: sc.Frontiers) -> np.ndarray:
+    return np.array([sc.distance(*f[k], *f[k + 1], f.bounds) for k in range(f.n - 1)], np.int64)
+
+
+def _largest(gaps: np.ndarray, m: int) -> list[int]:
+    """The m - 1 positions before the largest gaps (ties: first position), and the last position."""
+    return [*sorted((np.argsort(-gaps, kind="stable")[: m - 1] + 1).tolist()), len(gaps) + 1]
+
+
 RATES = (10, 20, 30, 40, 50, 60, 70, 80, 90, 100)
 
 
 def w7_distortion_real(spark, sf_dir, rates=RATES):
+    """Against uniform widths, one-goal histograms and the largest frontier distances."""
     out = []
     for name, grids in (("months", sources.price_duration(spark, sf_dir)), ("days", sources.price_distance(spark, sf_dir))):
         g = saved(grids, "grids")
         frontiers, bounds = saved(with_positions(frontier(g)), "frontiers"), Bounds.of(g)
         f = lo.local_frontiers(frontiers, bounds)
-        out += _distortions("w7", f, lo.as_matrix(lo.loss_columns(spark, f), f.n), rates, name)
-    return frame(spark, out)
+        values = {"x": f.x[f.at[:-1]], "y": f.y[f.at[1:] - 1]}  # the best of each goal alone
+        gaps = {f"maxdiff_{axis}": np.abs(np.diff(v)) for axis, v in values.items()} | {"maxdiff_frontier": _gaps(f)}
+        fitted = {f"voptimal_{axis}": dp.optimal_ranges(bl.squared_error_matrix(v), f.n) for axis, v in values.items()}
 
+        def others(b, gaps=gaps, fitted=fitted):
+            return {k: _largest(g, b) for k, g in gaps.items()} | {k: s.cuts(b) for k, s in fitted.items()}
 
-def w8_distortion_synthetic(spark, sf_dir, sizes=(100,), laws=("none", "normal", "zipf", "exponential", "normal_shift", "random_shift"), rates=(10, 50, 90)):
-    out = []
-    for n in sizes:
-        for law in laws:
-            _, _, f = local(spark, sf_dir, n, law=law)
-            out += _distortions("w8", f, lo.as_matrix(lo.loss_columns(spark, f), f.n), rates, law)
+        out += _distortions("w7", f, lo.as_matrix(lo.loss_columns(spark, f), f.n), rates, name, others)
     return frame(spark, out)
 
 
-def w9_ratio(spark, sf_dir, sizes=(100, 200), b=20, rates=RATES):
-    """Approximation ratio by m / n."""
-    out = []
-    for n in sizes:
-        frontiers, bounds, f = local(spark, sf_dir, n)
-        L = lo.as_matrix(lo.loss_columns(spark, f), f.n)
-        best = dp.optimal_ranges(L, b).total()
-        ranked = [r["pos"] for r in ca.ranked_candidates(frontiers, bounds, f.n, f.n).where("dist is not null").orderBy(F.desc("dist"), "pos").collect()]
-        for rate in rates:
-            m = max(b, round(f.n * rate / 100))
-            s = ca.approx_ranges(frontiers, bounds, b, n=f.n, cuts=sorted([*ranked[: m - 1], f.n]), mode="matrix", L=L)
-            out.append(row("w9", f"m/n={rate}%", n=f.n, b=b, m=m, visited=s.visited, loss=s.total(), epsilon=best / s.total() if s.total() else 1))
-    return frame(spark, out)
+def sequences(spark, sf_dir, sizes, kinds=KINDS, laws=("none",)) -> DataFrame:
+    """Frontiers of many sequences at once, with the bounds of each: ds, pos, x, y, bx, by."""
+    span, parts = sources.orders_span(spark, sf_dir), []
+    for n in lengths(spark, sf_dir, sizes):
+        for kind in kinds:
+            for law in laws:
+                parts.append(sources.family(spark, sf_dir, kind, law=law, blocks=(n, span)).withColumn("ds", F.lit(f"{kind} {law} {n}")))
+    out = None
+    for g in parts:
+        g = g.groupBy("ds", "t", "x").agg(F.min("y").alias("y"), F.max("y").alias("top"))
+        out = g if out is None else out.unionByName(g)
+    g = saved(out, "grids")
+    bounds = g.groupBy("ds").agg((F.max("x") + 1).alias("bx"), (F.max("top") + 1).alias("by"))
+    return saved(with_positions(frontier(g)).join(F.broadcast(bounds), "ds").select("ds", "pos", "x", "y", "bx", "by"), "frontiers")
+
+
+def each_sequence(frontiers: DataFrame, judge: Callable) -> DataFrame:
+    """``judge(ds, f, L)`` on every sequence, one a task."""
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        n = int(pdf["pos"].max())
+        f = sc.of_rows(pdf["pos"].to_numpy(), pdf["x"].to_numpy(), pdf["y"].to_numpy(), n, Bounds(int(pdf["bx"].iloc[0]), int(pdf["by"].iloc[0])))
+        L = np.zeros((n, n), np.int64, "F")
+        for i in range(n):
+            L[: i + 1, i] = sc.column_by_merging(f, i)[0]
+        return pd.DataFrame(judge(pdf["ds"].iloc[0], f, L), columns=COLUMNS)
+
+    return frontiers.groupBy("ds").applyInPandas(run, SCHEMA)
 
 
-def w10_extend(spark, sf_dir, sizes=(100, 200, 400), b=20):
+LAWS_OF_W8 = ("none", "normal", "zipf", "exponential", "normal_shift", "random_shift")
+
+
+def w8_distortion_synthetic(spark, sf_dir, sizes=(100, 200, 500, 1000), kinds=KINDS, laws=LAWS_OF_W8, rates=RATES):
+    def judge(ds, f, L):
+        return _distortions("w8", f, L, rates, ds)
+
+    return each_sequence(sequences(spark, sf_dir, sizes, kinds, laws), judge)
+
+
+def _ratios(ds, f, L, b, rates):
+    """Approximation ratio at every m / n that leaves b candidates."""
+    out, n = [], f.n
+    if n < b:
+        return out
+    best = dp.optimal_ranges(L, b).total()
+    gaps = _gaps(f)
+    for rate in rates:
+        m = round(n * rate / 100)
+        if m >= b:
+            ends = np.array(_largest(gaps, m))
+            s = dp.optimal_ranges(L[np.ix_(np.concatenate([[0], ends[:-1]]), ends - 1)], b)
+            out.append(row("w9", f"m/n={rate}%", ds, n, b, m, visited=s.visited, loss=s.total(), epsilon=best / s.total() if s.total() else 1))
+    return out
+
+
+def w9_ratio(spark, sf_dir, sizes=tuple(range(100, 1001, 100)), kinds=KINDS, b=20, rates=RATES):
+    """Approximation ratio by m / n on all three sorts of grids, at every n from b n / m on,
+    and its mean over n (rows with n = 0)."""
+    found = []
+    for rate in rates:  # the least n of a rate is b n / m
+        found.append(-(-b * 100 // rate))
+    synthetic = sequences(spark, sf_dir, sorted({*found, *sizes}), kinds)
+    real = None
+    for name, grids in (("months", sources.price_duration(spark, sf_dir)), ("days", sources.price_distance(spark, sf_dir)), ("hours", sources.price_distance(spark, sf_dir, "hour"))):
+        g = saved(grids.withColumn("ds", F.lit(name)), "grids")
+        bounds = Bounds.of(g)
+        part = with_positions(frontier(g)).select("ds", "pos", "x", "y", F.lit(bounds.x).cast("long").alias("bx"), F.lit(bounds.y).cast("long").alias("by"))
+        real = part if real is None else real.unionByName(part)
+    rows = saved(each_sequence(synthetic.unionByName(real), lambda ds, f, L: _ratios(ds, f, L, b, rates)), "ratios")
+    kind = F.element_at(F.split("ds", " "), 1)
+    mean = rows.groupBy("workload", "variant", kind.alias("ds"), "b").agg(F.avg("epsilon").alias("epsilon"))
+    mean = mean.select("workload", F.concat("variant", F.lit(" mean")).alias("variant"), "ds", F.lit(0).alias("n"), "b", F.lit(0).alias("m"), F.lit(0.0).alias("seconds"), F.lit(0).cast("long").alias("visited"), F.lit(0.0).alias("loss"), F.lit(0.0).alias("delta"), F.round("epsilon", 6).alias("epsilon"))
+    return rows.unionByName(mean)
+
+
+def w10_extend(spark, sf_dir, sizes=(100, 500, 1000, 2000, 5000, 10000), b=20):
     """One more value of t: kept state against a rerun."""
     out = []
-    for n in sizes:
+    for n in lengths(spark, sf_dir, sizes):
         frontiers, bounds = sequence(spark, sf_dir, n)
         count = frontiers.agg(F.max("pos")).first()[0]
         state = ex.build(frontiers.where(F.col("pos") < count), bounds, b)
@@ -227,8 +328,10 @@ def w10_extend(spark, sf_dir, sizes=(100, 200, 400), b=20):
     return frame(spark, out)
 
 
-def w11_more_ranges(spark, sf_dir, n=400, ranges=(20, 40, 60)):
-    """One more range: layers kept against a rerun on the same matrix."""
+def w11_more_ranges(spark, sf_dir, n=None, ranges=(20, 40, 60, 80, 100)):
+    """One more range: layers kept against a rerun on the same matrix. n is 10,000 on a
+    cluster and 2,000 on one machine."""
+    n = n or (2000 if spark.sparkContext.master.startswith("local") else 10000)
     frontiers, bounds = sequence(spark, sf_dir, n)
     state, out = ex.build(frontiers, bounds, min(ranges)), []
     for b in ranges:
