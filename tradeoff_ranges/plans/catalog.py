@@ -345,6 +345,20 @@ def loss_mean(spark, sf_dir):
     return found.select("j", "i", F.round("loss", 6).alias("loss"))
 
 
+@query(f"{B2}, {o.MATRIX} SELECT j, i, loss FROM L")
+def range_loss_direct_whole(spark, sf_dir):
+    """Every range, by definition."""
+    c = days(spark, sf_dir)
+    return lo.range_loss_direct(c.frontiers, c.bounds, lo.ranges(c.frontiers))
+
+
+@query(f"{B2}, {o.MATRIX} SELECT j, i, round(loss / n_members, 6) AS loss FROM L")
+def loss_mean_whole(spark, sf_dir):
+    c = days(spark, sf_dir)
+    found = lo.range_loss_direct(c.frontiers, c.bounds, lo.ranges(c.frontiers), "mean")
+    return found.select("j", "i", F.round("loss", 6).alias("loss"))
+
+
 @query(f"{B2}, {o.MATRIX} SELECT count(*) AS n_triples, CAST(count(*) FILTER (WHERE a.loss + b.loss > w.loss) AS BIGINT) AS n_violations FROM L AS a JOIN L AS b ON b.j = a.i + 1 JOIN L AS w ON w.j = a.j AND w.i = b.i")
 def superadditive_check(spark, sf_dir):
     c = days(spark, sf_dir)
