@@ -46,9 +46,10 @@ def frontier_stream(outcomes: DataFrame, retention: str = "30 days") -> DataFram
 
 
 def latest(updates: DataFrame) -> DataFrame:
-    """ds, t, x, y from a table of updates: the last version of each key, unpacked."""
-    last = updates.groupBy("ds", "t").agg(F.max_by(F.struct("x", "y"), "version").alias("f"))
-    return last.select("ds", "t", F.inline(F.arrays_zip(F.col("f.x").alias("x"), F.col("f.y").alias("y"))))
+    """ds, t, x, y from a table of updates: all versions of each key merged, unpacked. A key
+    whose state was dropped starts anew at version 1, so the last version is not enough."""
+    points = updates.select("ds", "t", F.inline(F.arrays_zip(F.col("x"), F.col("y"))))
+    return frontier(points).select("ds", "t", "x", "y")
 
 
 def windowed_grids(outcomes: DataFrame, size: str, slide: str | None = None, delay: str = "1 day") -> DataFrame:
