@@ -165,6 +165,12 @@ def _across(block: pa.Table, threshold: float, least: int) -> pa.Table:
     return pa.table({"a": c["node"][pairs[:, 0]], "b": c["node"][pairs[:, 1]]})
 
 
+def screen(t: int, threshold: float) -> int:
+    """Coordinates of t at which two signatures must agree to be compared exactly: five
+    standard deviations below what a pair at ``threshold`` expects."""
+    return max(0, int(np.floor(t * (threshold - 5 * np.sqrt(threshold * (1 - threshold) / t)))))
+
+
 def classes(docs: DataFrame, threshold: float = 0.8, bands: int = BANDS, rows: int = ROWS, limit: int = 512) -> DataFrame:
     """doc_id, class_id, kept, c1, c2: one row for every row of ``docs``."""
     t = bands * rows
@@ -186,7 +192,7 @@ def classes(docs: DataFrame, threshold: float = 0.8, bands: int = BANDS, rows: i
     placed = multi.select("band", "node").join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
     open_bands = placed.groupBy("band").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count("*").alias("n")).where("x != y and n > 2").select("band")
     rest = dealt(placed.join(open_bands, "band", "left_semi"), "band", "node", limit).join(full, "node")
-    least = int(np.floor(t * (threshold - 3.5 * np.sqrt(threshold * (1 - threshold) / t))))
+    least = screen(t, threshold)
 
     def across(block: pa.Table) -> pa.Table:
         return _across(block, threshold, least)
