@@ -13,8 +13,9 @@ The sketches travel to the tasks, not the documents: no shuffle. Items are taken
 blocks of at most ``block_bytes`` of text, so what is broadcast is bounded; every block
 meets all documents.
 
-Defined results: null, empty and shorter texts than five words match nothing and are
-never dropped; items below five words, null or empty are not searched; repeated rows and
+Defined results: null, empty and shorter texts than five words match no longer item and are
+not dropped for one; items below five words are searched with ``short`` only, as one run of all
+their words; items that are null or without words are not searched; repeated rows and
 repeated items are each reported; empty tables give an empty result; further columns are
 not read by ``hits`` and pass through ``keep_clean``.
 """
@@ -43,6 +44,7 @@ class Index:
     owner: np.ndarray  # item number of each of the minima
     seen: np.ndarray  # by the top bits of the minima
     threshold: float
+    short: dict[int, tuple[np.ndarray, np.ndarray]]  # by number of words: sorted runs, item numbers
 
 
 def sketch_size(q: int, threshold: float) -> int:
@@ -51,26 +53,54 @@ def sketch_size(q: int, threshold: float) -> int:
     return min(q, upper - int(np.ceil(threshold * upper - 1e-9)) + 1)
 
 
-def build(rows: list[tuple], threshold: float) -> Index:
-    ids, sets = [], []
+def build(rows: list[tuple], threshold: float, short: bool = False) -> Index:
+    ids, sets, runs = [], [], []
     for a, b in tv.spans_by_size([len(t) for _, t in rows]):
         h, at = tv.words([t for _, t in rows[a:b]])
-        for (i, _), s, n in zip(rows[a:b], tv.shingles([t for _, t in rows[a:b]], WIDTH), np.diff(at), strict=True):
-            if n >= WIDTH:
+        for (i, _), s, lo, hi in zip(rows[a:b], tv.shingles([t for _, t in rows[a:b]], WIDTH), at[:-1], at[1:], strict=True):
+            n = int(hi - lo)
+            if n >= WIDTH or short and n:
                 ids.append(i)
                 sets.append(s)
-    kept = [s[: sketch_size(len(s), threshold)] for s in sets]
+                runs.append((n, tv.roll(h[lo:hi], n)) if n < WIDTH else (WIDTH, s))
+    kept = [s[: sketch_size(len(s), threshold)] if n == WIDTH else s[:0] for n, s in runs]
     owner = np.repeat(np.arange(len(kept)), [len(x) for x in kept])
     minima = np.concatenate([np.zeros(0, np.uint64), *kept])
     order = np.argsort(minima, kind="stable")
     seen = np.zeros(1 << FILTER_BITS, bool)
     seen[(minima >> np.uint64(64 - FILTER_BITS)).astype(np.int64)] = True
-    return Index(ids, sets, minima[order], owner[order], seen, threshold)
+    few = {}
+    for width in range(1, WIDTH):
+        items = [k for k, (n, _) in enumerate(runs) if n == width]
+        if items:
+            keys = np.concatenate([runs[k][1] for k in items])
+            by_key = np.argsort(keys, kind="stable")
+            few[width] = keys[by_key], np.array(items)[by_key]
+    return Index(ids, sets, minima[order], owner[order], seen, threshold, few)
 
 
 def find(texts: list[str], index: Index) -> list[tuple[int, int, int]]:
     """(text number, item number, shared shingles) of every item found."""
     h, offsets = tv.words(texts)
+    return sorted(_long(h, offsets, index) + _short(h, offsets, index))
+
+
+def _short(h: np.ndarray, offsets: np.ndarray, index: Index) -> list[tuple[int, int, int]]:
+    """Items of fewer than five words: all their words in a row, anywhere in a text."""
+    found: set[tuple[int, int, int]] = set()
+    for width, (keys, owner) in index.short.items():
+        rolled = tv.roll(h, width)
+        lo, hi = np.searchsorted(keys, rolled), np.searchsorted(keys, rolled, "right")
+        at = np.flatnonzero(hi > lo)
+        doc = np.searchsorted(offsets, at, "right") - 1
+        inside = at + width <= offsets[doc + 1]
+        at, doc = at[inside], doc[inside]
+        for d, run in np.unique(np.stack([doc, lo[at]], 1), axis=0).tolist():
+            found |= {(d, int(i), 1) for i in owner[run : np.searchsorted(keys, keys[run], "right")]}
+    return list(found)
+
+
+def _long(h: np.ndarray, offsets: np.ndarray, index: Index) -> list[tuple[int, int, int]]:
     if len(h) < WIDTH or not len(index.minima):
         return []
     rolled = tv.roll(h, WIDTH)
@@ -100,12 +130,12 @@ def _blocks(items: DataFrame, block_bytes: int):
         yield [(r[0], r[1]) for r in sorted(rows, key=lambda r: (r[0] is None, r[0], r[1]))]
 
 
-def hits(docs: DataFrame, items: DataFrame, threshold: float = 0.8, block_bytes: int = 32 << 20) -> DataFrame:
+def hits(docs: DataFrame, items: DataFrame, threshold: float = 0.8, block_bytes: int = 32 << 20, short: bool = False) -> DataFrame:
     """doc_id, item_id, n_shared, n_item, containment: a row for each item in each document."""
     doc_kind, item_kind = docs.schema["doc_id"].dataType.simpleString(), items.schema["item_id"].dataType.simpleString()
     parts = []
     for rows in _blocks(items, block_bytes):
-        held = docs.sparkSession.sparkContext.broadcast(build(rows, threshold))
+        held = docs.sparkSession.sparkContext.broadcast(build(rows, threshold, short))
 
         def run(batches, held=held):
             index = held.value
@@ -122,10 +152,10 @@ def hits(docs: DataFrame, items: DataFrame, threshold: float = 0.8, block_bytes:
     return reduce(DataFrame.unionByName, parts)
 
 
-def keep_clean(docs: DataFrame, items: DataFrame, threshold: float = 0.8, block_bytes: int = 32 << 20) -> DataFrame:
+def keep_clean(docs: DataFrame, items: DataFrame, threshold: float = 0.8, block_bytes: int = 32 << 20, short: bool = False) -> DataFrame:
     """Rows in which no item is found; all columns."""
     for rows in _blocks(items, block_bytes):
-        held = docs.sparkSession.sparkContext.broadcast(build(rows, threshold))
+        held = docs.sparkSession.sparkContext.broadcast(build(rows, threshold, short))
 
         def run(batches, held=held):
             for batch in batches:
