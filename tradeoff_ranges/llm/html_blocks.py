@@ -9,13 +9,15 @@ from html import unescape
 # Element names of HTML by how they break or hold text
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var".split())
-UNSEEN = "script style noscript template textarea svg iframe select object math canvas audio video".split()
+RAW = "script style".split()
+UNSEEN = "noscript template textarea svg iframe select object math canvas audio video".split()
 CLOSED_BY = {"p": frozenset("p div ul ol dl table h1 h2 h3 h4 h5 h6 section article aside nav header footer main form pre blockquote address fieldset figure hr li dt dd td th tr".split()), "li": frozenset(["li"]), "dt": frozenset(["dt", "dd"]), "dd": frozenset(["dt", "dd"]), "tr": frozenset(["tr"]), "td": frozenset(["td", "th", "tr"]), "th": frozenset(["td", "th", "tr"]), "option": frozenset(["option"])}
 SCOPE = frozenset("ul ol dl table div section article main body nav aside".split())
 
 _MARKUP = re.compile(
-    r"<!--.*?(?:-->|\Z)|<(" + "|".join(UNSEEN) + r")\b[^>]*>.*?(?:</\1\s*>|\Z)"
-    r"|<(/?)([a-z][a-z0-9:-]*)((?>[^<>\"']+|\"[^\"]*\"|'[^']*')*+|[^<>]*)>|<[!?/][^>]*>",
+    r"<!--.*?(?:-->|\Z)|<(?P<raw>" + "|".join(RAW) + r")(?=[\s/>])[^>]*>.*?(?:</(?P=raw)\s*>|\Z)"
+    r"|<(?:svg|math)(?=[\s/>])[^>]*/>|<(?P<unseen>" + "|".join(UNSEEN) + r")(?=[\s/>])[^>]*>.*?</(?P=unseen)\s*>"
+    r"|<(?P<end>/?)(?P<tag>[a-z][a-z0-9:-]*)(?P<rest>(?>[^<>\"']+|\"[^\"]*\"|'[^']*')*+|[^<>]*)>|<[!?/][^>]*>",
     re.S | re.I,
 )
 _NAMES = re.compile(r"\b(?:class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+))", re.I)
@@ -57,7 +59,7 @@ def blocks(html: str) -> list[Block]:
             parts.append(piece)
             linked += len(piece) * (links > 0)
         at = m.end()
-        tag = m[3]
+        tag = m["tag"]
         if tag is None:
             continue
         tag = tag.lower()
@@ -69,8 +71,8 @@ def blocks(html: str) -> list[Block]:
             continue
         if tag in INLINE:
             if tag == "a":
-                links = max(0, links + (-1 if m[2] else 1))
-            if not m[2]:
+                links = max(0, links + (-1 if m["end"] else 1))
+            if not m["end"]:
                 stack.append((tag, ""))
             else:
                 for i in range(len(stack) - 1, -1, -1):
@@ -81,15 +83,15 @@ def blocks(html: str) -> list[Block]:
                         break
             continue
         close()
-        if not m[2]:
+        if not m["end"]:
             for i in range(len(stack) - 1, -1, -1):
                 if tag in CLOSED_BY.get(stack[i][0], ()):
                     del stack[i:]
                     break
                 if stack[i][0] in SCOPE:
                     break
-            if not m[4].endswith("/"):
-                stack.append((tag, _entry(tag, m[4])))
+            if not m["rest"].endswith("/"):
+                stack.append((tag, _entry(tag, m["rest"])))
         else:
             for i in range(len(stack) - 1, -1, -1):
                 if stack[i][0] == tag:
