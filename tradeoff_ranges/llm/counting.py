@@ -1,15 +1,14 @@
-"""Token counts by a finite-state transducer over characters.
-
-The splitting rule of the byte-level tokenizer is compiled into a deterministic
-transducer of eight states over sixteen symbols (the class of a character, what follows
-it, whether a text begins). Texts are read in chunks of 64 characters, all chunks at once:
-for every chunk the map from each state before it to the state after it; these maps
-compose, and a parallel prefix scan of compositions gives each chunk its first state. A
-second reading then yields where pre-tokens begin. The transition that closes a pre-token
-emits its token count; the counts are compiled on first sight, from the library, and kept.
-
-(A transducer over bytes for all merges of the vocabulary would have many more states than
-the texts have distinct pre-tokens; the emitted counts are equal.)
+"""Token counts by finite-state transducers.
+
+Two deterministic transducers are composed. The first, over characters, is the splitting
+rule of the byte-level tokenizer: eight states over sixteen symbols (the class of a
+character, what follows it, whether a text begins). Texts are read in chunks of 64
+characters, all chunks at once: for every chunk the map from each state before it to the
+state after it; these maps compose, and a parallel prefix scan of compositions gives each
+chunk its first state. A second reading then yields where pre-tokens begin. Each beginning
+sets the second transducer to its first state: that is the vocabulary (``transducer``), over
+bytes, whose transitions carry the change of the token count. Their sum is the count; no
+text is encoded by the library but those that hold the string of a special token.
 
 Defined results: null and empty texts have 0 tokens; special strings count as the library
 counts them; long texts and pre-tokens are read whole; repeated rows count each; an empty
@@ -24,7 +23,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .tokens import contraction_length, default_path, library, special_strings, word_ids
+from .tokens import contraction_length, default_path, library, special_strings
+from .transducer import transducer
 
 VOCABULARY, LIMIT = "byte_bpe_50k.json", 512
 CHUNK = 64
@@ -104,9 +104,11 @@ def count_texts(texts: list[str], path: str) -> np.ndarray:
     out = np.zeros(len(texts), np.int64)
     if len(codes):
         starts = np.flatnonzero(token_starts(symbols(codes, offsets)))
-        words = word_ids(path)
+        byte_at = np.zeros(len(codes) + 1, np.int64)
+        np.cumsum(1 + (codes >= 0x80).astype(np.int64) + (codes >= 0x800) + (codes >= 0x10000), out=byte_at[1:])
+        data = np.frombuffer(codes.tobytes().decode("utf-32-le").encode(), np.uint8)
         total = np.zeros(len(starts) + 1, np.int64)
-        np.cumsum(words.sizes(words.rows(codes, starts, np.append(starts[1:], len(codes)))), out=total[1:])
+        np.cumsum(transducer(path).counts(data, byte_at[starts], byte_at[np.append(starts[1:], len(codes))]), out=total[1:])
         total = total[np.searchsorted(starts, offsets)]
         out = total[1:] - total[:-1]
     for i in odd:
