@@ -2,9 +2,10 @@
 
 A document of n tokens (its ids and an end id) is cut into pieces whose lengths are the
 powers of two that n is the sum of, ``limit`` at most, longest first. Every piece is a
-sequence of its own: pieces of one length make batches without padding, and no sequence
-crosses documents. Cutting needs no other document, so there is no shuffle; only writing
-by bucket groups pieces of equal length.
+sequence of its own, in the bucket of its length: a bucket's pieces make batches without
+padding, and no sequence crosses documents. Sequence numbers rise bucket by bucket, so a
+range of numbers is a bucket. Cutting needs no other document, so there is no shuffle;
+only ``write_buckets`` brings a bucket's pieces together, in files of their own.
 
 Defined results: null and empty texts hold the end id alone; a text of any length is cut
 whole; repeated rows and null doc_ids are packed each; an empty table gives no piece;
@@ -22,6 +23,7 @@ from . import textvec as tv
 from .tokens import default_path, encode_lower
 
 VOCABULARY, END_ID, LIMIT = "word_bpe_49k.json", 2, 4096
+BUCKET_SHIFT = 57  # row numbers stay below that up to 2^24 partitions
 
 
 def piece_lengths(n: int, limit: int = LIMIT) -> list[int]:
@@ -31,7 +33,8 @@ def piece_lengths(n: int, limit: int = LIMIT) -> list[int]:
 
 
 def pieces(docs: DataFrame, path: str | None = None, end_id: int = END_ID, limit: int = LIMIT) -> DataFrame:
-    """doc_id, start, length, doc_tokens, ids (little-endian unsigned 32-bit), sequence_id, offset."""
+    """doc_id, start, length, doc_tokens, ids (little-endian unsigned 32-bit), sequence_id, offset,
+    bucket (the length is its power of two)."""
     if limit & (limit - 1) or limit < 1:
         raise ValueError("limit must be a power of two")
     path = path or default_path(VOCABULARY)
@@ -55,15 +58,17 @@ def pieces(docs: DataFrame, path: str | None = None, end_id: int = END_ID, limit
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     cut = docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, start long, length long, doc_tokens long, ids binary")
-    return cut.select("*", F.monotonically_increasing_id().alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
+    bucket = F.length(F.bin("length")) - 1
+    number = F.shiftleft(bucket.cast("long"), BUCKET_SHIFT) + F.monotonically_increasing_id()
+    return cut.select("*", number.alias("sequence_id"), F.lit(0).cast("long").alias("offset"), bucket.alias("bucket"))
 
 
 def digests(cut: DataFrame) -> DataFrame:
     """The pieces with a checksum in place of their ids."""
-    return cut.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
+    return cut.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset", "bucket")
 
 
 def write_buckets(cut: DataFrame, path: str, files: int | None = None) -> None:
-    """Parquet files by length; pieces of a length are spread over ``files`` tasks by hash."""
-    rows = cut.repartition(files, "length", F.pmod(F.xxhash64("doc_id", "start"), F.lit(files))) if files else cut
-    rows.write.partitionBy("length").parquet(path)
+    """Parquet files by bucket; pieces of a bucket are spread over ``files`` tasks by hash."""
+    rows = cut.repartition(files, "bucket", F.pmod(F.xxhash64("doc_id", "start"), F.lit(files))) if files else cut
+    rows.write.partitionBy("bucket").parquet(path)

@@ -11,11 +11,13 @@ import sys
 import unicodedata
 from collections.abc import Iterator
 from functools import lru_cache
+from hashlib import blake2b
 
 import numpy as np
 
 OTHER, LETTER, NUMBER, SPACE, MARK = range(5)
 BATCH_CHARS = 200_000
+LONG_SPAN = 32
 _U = np.uint64
 _BASE = 0x9E3779B97F4A7C15 | 1
 _FIRST, _SECOND = _U(0xBF58476D1CE4E5B9), _U(0x94D049BB133111EB)
@@ -105,7 +107,10 @@ def span_hash(codes: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nda
     h = total[ends] - total[starts]
     h *= down[starts]
     h += (ends - starts).astype(_U)
-    return mix(h)
+    h = mix(h)
+    for i in np.flatnonzero(ends - starts > LONG_SPAN).tolist():  # polynomials have equal values for some long spans
+        h[i] = int.from_bytes(blake2b(codes[starts[i] : ends[i]].tobytes(), digest_size=8).digest(), "little")
+    return h
 
 
 def words(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:

@@ -2,8 +2,8 @@
 
 A byte-pair tokenizer works inside pre-tokens, so the ids of a text are the ids of its
 pre-tokens in order. The library itself encodes each distinct pre-token, once in a worker;
-a table from the pre-token's 64-bit hash to its ids does the rest in NumPy. Texts that
-hold a special token's string go to the library whole.
+a table from the pre-token's hash to its characters and ids does the rest in NumPy. Texts
+that hold a special token's string go to the library whole.
 """
 
 from __future__ import annotations
@@ -15,6 +15,7 @@ from functools import lru_cache
 import numpy as np
 
 from . import textvec as tv
+from .hashtable import HashTable
 
 MAX_WORDS = 1 << 21  # a worker's table starts afresh beyond that
 
@@ -37,81 +38,72 @@ def special_strings(path: str) -> list[str]:
     return [t.content for t in library(path).get_added_tokens_decoder().values()]
 
 
-class HashTable:
-    """Open addressing over arrays: 64-bit keys to row numbers, whole batches at a time."""
-
-    def __init__(self, bits: int = 16):
-        self.bits, self.n = bits, 0
-        self.keys, self.rows = np.zeros(1 << bits, np.uint64), np.zeros(1 << bits, np.int64)
-
-    def find(self, h: np.ndarray) -> np.ndarray:
-        """Row of each key, -1 if absent."""
-        out = np.full(len(h), -1, np.int64)
-        slot, left = (h >> np.uint64(64 - self.bits)).astype(np.int64), np.arange(len(h))
-        while len(left):
-            k = self.keys[slot]
-            hit = k == h[left]
-            out[left[hit]] = self.rows[slot[hit]]
-            go = ~hit & (k != 0)
-            left, slot = left[go], (slot[go] + 1) & (len(self.keys) - 1)
-        return out
-
-    def add(self, h: np.ndarray, rows: np.ndarray) -> None:
-        """Distinct keys that are absent."""
-        while (self.n + len(h)) * 2 > len(self.keys):
-            old = self.keys != 0
-            keys, values = self.keys[old], self.rows[old]
-            self.__init__(self.bits + 1)
-            self.add(keys, values)
-        self.n += len(h)
-        slot = (h >> np.uint64(64 - self.bits)).astype(np.int64)
-        while len(h):
-            free = self.keys[slot] == 0
-            _, first = np.unique(slot[free], return_index=True)
-            put = np.flatnonzero(free)[first]
-            self.keys[slot[put]], self.rows[slot[put]] = h[put], rows[put]
-            stay = np.ones(len(h), bool)
-            stay[put] = False
-            h, rows, slot = h[stay], rows[stay], (slot[stay] + 1) & (len(self.keys) - 1)
+def _appended(ends: np.ndarray, pool: np.ndarray, n: int, parts: list) -> tuple[np.ndarray, np.ndarray]:
+    """``parts`` put after the n parts that the pool holds; the arrays grow by doubling."""
+    sizes = np.array([len(x) for x in parts])
+    used = int(ends[n])
+    while n + len(parts) + 1 > len(ends):
+        ends = np.append(ends, np.zeros(len(ends), np.int64))
+    while used + sizes.sum() > len(pool):
+        pool = np.append(pool, np.zeros(len(pool), np.uint32))
+    ends[n + 1 : n + 1 + len(parts)] = used + np.cumsum(sizes)
+    pool[used : used + sizes.sum()] = np.concatenate([np.asarray(x, np.uint32) for x in parts])
+    return ends, pool
 
 
 class WordIds:
-    """Ids of pre-tokens by hash. Row r has ids pool[at[r]:at[r + 1]]."""
+    """Ids of pre-tokens. Row r has ids pool[at[r]:at[r + 1]] and the characters
+    chars[spelt[r]:spelt[r + 1]]; a hash only proposes a row, the characters decide."""
 
     def __init__(self, path: str):
         self.path = path
         self.clear()
 
     def clear(self) -> None:
-        self.table, self.at, self.pool, self.used = HashTable(), np.zeros(1 << 16, np.int64), np.zeros(1 << 18, np.uint32), 0
+        self.table, self.n, self.same_hash = HashTable(), 0, {}
+        self.at, self.pool = np.zeros(1 << 16, np.int64), np.zeros(1 << 18, np.uint32)
+        self.spelt, self.chars = np.zeros(1 << 16, np.int64), np.zeros(1 << 18, np.uint32)
+
+    def _add(self, words: list[np.ndarray]) -> np.ndarray:
+        """Rows for new words, encoded by the library."""
+        got = library(self.path).encode_batch([w.tobytes().decode("utf-32-le", "surrogatepass") for w in words], add_special_tokens=False)
+        n = self.n
+        self.n += len(words)
+        self.at, self.pool = _appended(self.at, self.pool, n, [x.ids for x in got])
+        self.spelt, self.chars = _appended(self.spelt, self.chars, n, words)
+        return np.arange(n, self.n)
 
     def rows(self, codes: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        if self.n > MAX_WORDS:
+            self.clear()
         h = tv.span_hash(codes, starts, ends)
         h[h == 0] = 1
         found = self.table.find(h)
         new = np.flatnonzero(found < 0)
         if len(new):
-            if self.table.n > MAX_WORDS:
-                self.clear()
-                return self.rows(codes, starts, ends)
             keys, first = np.unique(h[new], return_index=True)
-            spans = zip(starts[new[first]].tolist(), ends[new[first]].tolist(), strict=True)
-            got = library(self.path).encode_batch([codes[a:b].tobytes().decode("utf-32-le", "surrogatepass") for a, b in spans], add_special_tokens=False)
-            ids = [x.ids for x in got]
-            n = self.table.n
-            sizes = np.array([len(x) for x in ids])
-            while n + len(ids) + 1 > len(self.at):
-                self.at = np.append(self.at, np.zeros(len(self.at), np.int64))
-            while self.used + sizes.sum() > len(self.pool):
-                self.pool = np.append(self.pool, np.zeros(len(self.pool), np.uint32))
-            self.at[n + 1 : n + 1 + len(ids)] = self.used + np.cumsum(sizes)
-            flat = np.array([i for x in ids for i in x], np.uint32)
-            self.pool[self.used : self.used + len(flat)] = flat
-            self.used += len(flat)
-            self.table.add(keys, np.arange(n, n + len(ids)))
-            found = self.table.find(h)
+            self.table.add(keys, self._add([codes[starts[i] : ends[i]] for i in new[first].tolist()]))
+            found[new] = self.table.find(h[new])
+        for i in np.flatnonzero(~self._spelt_so(codes, starts, ends, found)).tolist():  # another word of equal hash
+            word = codes[starts[i] : ends[i]]
+            key = word.tobytes()
+            if key not in self.same_hash:
+                self.same_hash[key] = int(self._add([word])[0])
+            found[i] = self.same_hash[key]
         return found
 
+    def _spelt_so(self, codes: np.ndarray, starts: np.ndarray, ends: np.ndarray, rows: np.ndarray) -> np.ndarray:
+        """Whether each span has the characters of its row."""
+        size = ends - starts
+        same = self.spelt[rows + 1] - self.spelt[rows] == size
+        at = np.flatnonzero(same & (size > 0))
+        if len(at):
+            begins = np.concatenate([[0], np.cumsum(size[at])[:-1]])
+            step = np.arange(begins[-1] + size[at[-1]])
+            equal = codes[np.repeat(starts[at] - begins, size[at]) + step] == self.chars[np.repeat(self.spelt[rows[at]] - begins, size[at]) + step]
+            same[at] = np.logical_and.reduceat(equal, begins)
+        return same
+
     def sizes(self, rows: np.ndarray) -> np.ndarray:
         return self.at[rows + 1] - self.at[rows]
 
