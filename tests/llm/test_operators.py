@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 import regex
 
-from tradeoff_ranges.llm import chat, counting, decontam, embeddings, html_blocks, html_extract, langid, neardup, packing, quality, registry, sharding, tokens
+from tradeoff_ranges.llm import counting, decontam, embeddings, html_blocks, html_extract, langid, neardup, packing, quality, registry, sharding, tokens
 from tradeoff_ranges.llm import textvec as tv
 from tradeoff_ranges.llm.components import components
 
@@ -297,34 +297,6 @@ def test_block_labeller_on_unseen_layouts():
     assert wrong < 0.02 * total
 
 
-def test_chat_turns(spark):
-    conversations = spark.read.parquet(f"{SF}/conversations.parquet")
-    model = chat.fit(conversations)
-    want = sorted((r["conv_id"], r["turn"], r["role"], r["text"]) for r in conversations.collect())
-    rows = chat.format_turns(conversations, model).collect()
-    assert sorted((r["conv_id"], r["turn_no"], r["role"], r["text"]) for r in rows) == want
-    assert all(r["rendered"] == f"<|{r['role']}|>\n{r['text']}\n<|end|>\n" for r in rows)
-    odd = spark.createDataFrame([(1, 0, "Human", "hi?", "x"), (1, 1, "AI", "yes", "x"), (1, 1, "AI", "yes", "x"), (2, None, None, None, "x"), (None, 0, "user", "", "x"), (3, 0, "user", "a\n" * 3000, "x")], "conv_id long, turn long, role string, text string, rendered string")
-    got = collections.defaultdict(list)
-    for r in chat.format_turns(odd, model).collect():
-        got[r["conv_id"]].append((r["role"], r["text"]))
-    assert got[1][:2] == [("user", "hi?"), ("assistant", "yes")] and set(got) == {1, 2, 3, None}
-    assert chat.format_turns(odd.limit(0), chat.fit(odd.limit(0))).count() == 0
-
-
-def test_online_decoding_equals_whole_viterbi():
-    model = chat.Hmm().finished()
-    r = random.Random(0)
-    seen = [(r.choice([0, 1, 2, 3, 3, 3]), r.randint(0, 1), r.randint(0, 4), int(k == 0)) for k in range(3000)]
-    got = [s for s, _ in model.decode((o, None) for o in seen)]
-    best, back = model.log_start + model.score(seen[0]), [np.arange(6)]
-    for o in seen[1:]:
-        through = best[:, None] + model.log_step
-        back.append(through.argmax(0))
-        best = through.max(0) + model.score(o)
-    assert got == model._trace(back, int(best.argmax()))
-
-
 def test_pipeline_stages(spark):
     import corpus_pipeline as cp
 

@@ -1,26 +1,34 @@
 """Transcripts to chat turns: a hidden Markov model over the lines of a conversation.
 
-A transcript is a sequence of lines. Hidden states are (role, begins or continues a turn);
-a line shows its speaker marker ("User:", "AI:", "Q:" or none), whether it asks, its
-length and whether it is the first. Transitions and emissions are counted on a bounded
-sample of turns with known roles, in which some markers are withheld, so that order
-and shape count as well. Viterbi then recovers the roles, and every turn is rendered in
-one canonical form.
+Hidden states are (role, begins or continues a turn). A line shows a speaker marker ("User:",
+"AI:", "Q:" or none), whether it asks, its length, whether it is the conversation's first,
+and its place: first or later line of a row, and the role that the row names, if any. A row
+without a known role may be a transcript of many turns; its markers are then evidence of
+who speaks. Transitions and emissions are counted on a bounded sample of turns with
+known roles, read in three ways: as they are, with roles withheld, and as one transcript
+with markers (some of them withheld). Viterbi recovers the roles, and every turn is
+rendered in one canonical form.
+
+No words are lost: in a row that names its role, all text stays; in others a marker leaves
+the text only where the decoded role is the one it names, and is kept in ``marker``.
+``blind_role`` is what the model says of the same turn without the rows' roles, from
+markers, line features and order alone: it shows how well roles are recovered.
 
 Rows are dealt by conversation and read in order as a stream. Decoding keeps only the
 lines whose best path is still open: once all surviving paths agree, the turns before that
 point leave. So memory doesn't grow with a conversation; its time does.
 
-Defined results: null text is an empty line, null role no marker; rows of equal turn go by
-role and text; repeated rows are turns each; a null conv_id is a conversation of its own;
-an empty table gives an empty one, and without known roles the built-in counts decide;
-further columns are not read.
+Defined results: null text is an empty line; a null or unknown role names none; rows of equal
+turn go by role and text; repeated rows are turns each; rows with a null conv_id are each a
+conversation of their own; an empty table gives an empty one, and without known roles the
+built-in counts decide; further columns are not read.
 """
 
 from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from itertools import groupby, tee
 
 import numpy as np
 import pyarrow as pa
@@ -34,6 +42,8 @@ ALIASES = {"system": "system instructions prompt context developer", "user": "us
 MARKER_OF = {a: k for k, r in enumerate(ROLES) for a in ALIASES[r].split()}
 _MARKER = re.compile(r"\s*(?:[#>*\[<|]{0,4}\s*)([A-Za-z]{1,12})\s*(?:[\]>*|]{0,4})\s*:(?:\*\*)?\s?")
 NO_MARKER, OPEN_LINES = 3, 512
+UNTOLD = 6  # places 0-2 and 3-5: first and later lines of a row that names role 0-2; 6 and 7: of one that names none
+FEATURES = 4, 2, 5, 2, 8  # marker, question, length, first line, place
 
 
 def marker(line: str) -> tuple[int, int]:
@@ -43,10 +53,23 @@ def marker(line: str) -> tuple[int, int]:
     return (NO_MARKER, 0) if k is None else (k, m.end())
 
 
-def observe(line: str, first: bool) -> tuple[int, int, int, int]:
+def observe(line: str, first: bool, place: int) -> tuple[int, ...]:
     mark, at = marker(line)
     rest = line[at:].rstrip()
-    return mark, int(rest.endswith("?")), min(4, len(rest).bit_length() // 2), int(first)
+    return mark, int(rest.endswith("?")), min(4, len(rest).bit_length() // 2), int(first), place
+
+
+def withheld(seen: tuple[int, ...]) -> tuple[int, ...]:
+    """What a line shows when its row's role is not told."""
+    place = seen[4]
+    return (*seen[:4], place if place >= UNTOLD else UNTOLD + (place >= 3))
+
+
+def row_lines(role: str | None, text: str | None) -> Iterator[tuple[int, str]]:
+    """Place and text of each line of a row."""
+    k = MARKER_OF.get((role or "").strip().lower())
+    for i, line in enumerate((text or "").split("\n")):
+        yield (UNTOLD + (i > 0) if k is None else k + 3 * (i > 0)), line
 
 
 class Hmm:
@@ -54,11 +77,14 @@ class Hmm:
 
     def __init__(self):
         self.start, self.step = np.full(6, 0.1), np.full((6, 6), 0.5)
-        self.emit = [np.full((6, n), p) for n, p in ((4, 0.01), (2, 0.5), (5, 0.5), (2, 0.5))]  # a wrong marker is rare
-        for s, (role, begins) in enumerate(STATES):
-            self.start[s] += 2 * begins
-            self.emit[0][s, role if begins else NO_MARKER] += 20  # built-in counts
+        self.emit = [np.full((6, n), p) for n, p in zip(FEATURES, (0.01, 0.5, 0.5, 0.5, 1e-9), strict=True)]  # a wrong marker is rare
+        for s, (role, begins) in enumerate(STATES):  # built-in counts
+            self.start[s] = 2.1 if begins else 1e-9
+            self.emit[0][s, role if begins else NO_MARKER] += 20
             self.emit[0][s, NO_MARKER] += 4
+            self.emit[4][s, role + (0 if begins else 3)] += 20
+            self.emit[4][s, UNTOLD + (not begins)] += 20
+            self.emit[4][s, UNTOLD + 1] += 4 * begins  # a row that names no role may hold many turns
             for t, (other, again) in enumerate(STATES):
                 self.step[s, t] += 2 * (again and other != role) + 2 * (not again and other == role)
                 if not again and other != role:
@@ -77,10 +103,13 @@ class Hmm:
         self.log_start = np.log(self.start / self.start.sum())
         self.log_step = np.log(self.step / self.step.sum(1, keepdims=True))
         self.log_emit = [np.log(t / t.sum(1, keepdims=True)) for t in self.emit]
+        self.known: dict[tuple, np.ndarray] = {}
         return self
 
     def score(self, seen: tuple) -> np.ndarray:
-        return sum(t[:, x] for t, x in zip(self.log_emit, seen, strict=True))
+        if seen not in self.known:
+            self.known[seen] = sum(t[:, x] for t, x in zip(self.log_emit, seen, strict=True))
+        return self.known[seen]
 
     def decode(self, lines: Iterator) -> Iterator[tuple[int, object]]:
         """(state, line) for every (observation, line), on the best path."""
@@ -115,30 +144,30 @@ class Hmm:
         return out[::-1]
 
 
-def transcript(role: str | None, text: str | None) -> list[str]:
-    """The lines of one turn as a plain transcript has them."""
-    lines = (text or "").split("\n")
-    return [f"{role}: {lines[0]}" if role else lines[0], *lines[1:]]
+def _lessons(turns: list[tuple[str, str | None]]) -> Iterator[tuple[list[int], list[tuple]]]:
+    """States and observations of a conversation of known roles, read in three ways."""
+    states, told, spoken = [], [], []
+    for i, (role, text) in enumerate(turns):
+        for k, (place, line) in enumerate(row_lines(role, text)):
+            states.append(ROLES.index(role) + 3 * (k > 0))
+            told.append(observe(line, not told, place))
+            named = f"{role}: {line}" if k == 0 and i % 16 != 15 else line
+            spoken.append(observe(named, not spoken, UNTOLD + (len(spoken) > 0)))
+    yield states, told
+    yield states, [withheld(o) for o in told]
+    yield states, spoken
 
 
 def fit(conversations: DataFrame, max_turns: int = 20_000) -> Hmm:
-    """Counts on at most ``max_turns`` turns, whole conversations spread by a hash."""
+    """Counts on the ``max_turns`` turns of known role whose conversations come first in hash
+    order: whole conversations, but for one that passes the bound, and the same on each run."""
     model = Hmm()
-    n = conversations.count()
-    rows = conversations.where(F.col("role").isin(ROLES)).where(F.pmod(F.xxhash64("conv_id"), F.lit(max(1, n))) < max_turns).select("conv_id", "turn", "role", "text").limit(max_turns).collect()
-    states: list[int] = []
-    seen: list[tuple] = []
-    last = None
-    for i, r in enumerate(sorted(rows, key=lambda r: (r[0] is None, r[0], r[1] is None, r[1], r[2], r[3] or ""))):
-        if r[0] != last and states:
+    order = [F.xxhash64("conv_id").alias("h"), *(F.col(c) for c in ("conv_id", "turn", "role", "text"))]
+    known = conversations.where(F.col("role").isin(ROLES) & F.col("conv_id").isNotNull()).select(*order)
+    rows = known.orderBy("h", "conv_id", "turn", "role", "text").limit(max_turns).collect()
+    for _, own in groupby(rows, key=lambda r: r["conv_id"]):
+        for states, seen in _lessons([(r["role"], r["text"]) for r in own]):
             model.learn(states, seen)
-            states, seen = [], []
-        last, role = r[0], ROLES.index(r[2])
-        for k, line in enumerate(transcript(None if i % 16 == 15 else r[2], r[3])):
-            seen.append(observe(line, not seen))
-            states.append(role + 3 * (k > 0))
-    if states:
-        model.learn(states, seen)
     return model.finished()
 
 
@@ -147,48 +176,52 @@ def render(role: str, text: str) -> str:
 
 
 def _turns(rows: Iterator[tuple], model: Hmm) -> Iterator[tuple]:
-    """Recovered turns of one conversation: number, role, text."""
+    """Recovered turns of one conversation: number, role, text, marker, blind role."""
 
     def lines():
         first = True
         for role, text in rows:
-            for line in transcript(role, text):
-                yield observe(line, first), line
+            for place, line in row_lines(role, text):
+                yield observe(line, first, place), line
                 first = False
 
-    number, role, parts = 0, None, []
-    for state, line in model.decode(lines()):
-        r, begins = STATES[state]
+    told, blind = tee(lines())
+    unseen = model.decode((withheld(seen), None) for seen, _ in blind)
+    number, turn, parts = 0, None, []
+    for (state, (seen, line)), (guess, _) in zip(model.decode((seen, (seen, line)) for seen, line in told), unseen, strict=True):
+        role, begins = STATES[state]
         if parts and begins:
-            yield number, ROLES[role], "\n".join(parts)
+            yield number, turn[0], "\n".join(parts), *turn[1:]
             number, parts = number + 1, []
-        at = marker(line)[1] if begins else 0
-        role = r
-        parts.append(line[at:])
+        if not parts:
+            at = marker(line)[1] if begins and seen[4] >= UNTOLD and seen[0] == role else 0
+            turn = ROLES[role], line[:at], ROLES[STATES[guess][0]]
+            line = line[at:]
+        parts.append(line)
     if parts:
-        yield number, ROLES[role], "\n".join(parts)
+        yield number, turn[0], "\n".join(parts), *turn[1:]
 
 
 def format_turns(conversations: DataFrame, model: Hmm) -> DataFrame:
-    """conv_id, turn_no, role, text, rendered: one row for each recovered turn."""
+    """conv_id, turn_no, role, text, rendered, marker, blind_role: one row for each recovered turn."""
     held = conversations.sparkSession.sparkContext.broadcast(model)
+    kind = conversations.schema["conv_id"].dataType.simpleString()
 
     def run(batches):
-        from itertools import groupby
+        out, size, types = [], 0, []
 
         def rows():
             for batch in batches:
+                types[:] = [batch.schema[0].type]
                 yield from zip(*(c.to_pylist() for c in batch.columns), strict=True)
 
-        out, size = [], 0
-
         def made():
             columns = list(zip(*out, strict=True))
-            return pa.RecordBatch.from_arrays([pa.array(columns[0], pa.int64()), pa.array(columns[1], pa.int64()), *(pa.array(c, pa.string()) for c in columns[2:])], ["conv_id", "turn_no", "role", "text", "rendered"])
+            return pa.RecordBatch.from_arrays([pa.array(columns[0], types[0]), pa.array(columns[1], pa.int64()), *(pa.array(c, pa.string()) for c in columns[2:])], ["conv_id", "turn_no", "role", "text", "rendered", "marker", "blind_role"])
 
-        for conv, own in groupby(rows(), key=lambda r: r[0]):
-            for number, role, text in _turns(((r[2], r[3]) for r in own), held.value):
-                out.append((conv, number, role, text, render(role, text)))
+        for (conv, _), own in groupby(rows(), key=lambda r: r[:2]):
+            for number, role, text, mark, blind in _turns(((r[3], r[4]) for r in own), held.value):
+                out.append((conv, number, role, text, render(role, text), mark, blind))
                 size += len(text)
                 if size > 1_000_000 or len(out) >= 10_000:
                     yield made()
@@ -196,5 +229,6 @@ def format_turns(conversations: DataFrame, model: Hmm) -> DataFrame:
         if out:
             yield made()
 
-    dealt = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), "turn", "role", "text").repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
-    return dealt.mapInArrow(run, "conv_id long, turn_no long, role string, text string, rendered string")
+    alone = F.when(F.col("conv_id").isNull(), F.monotonically_increasing_id()).alias("alone")
+    dealt = conversations.select("conv_id", alone, "turn", "role", "text").repartition("conv_id", "alone").sortWithinPartitions("conv_id", "alone", "turn", "role", "text")
+    return dealt.mapInArrow(run, f"conv_id {kind}, turn_no long, role string, text string, rendered string, marker string, blind_role string")
