@@ -14,3 +14,9 @@ def test_page_goes_on_after_unseen_element(tag):
 def test_unseen_elements_stay_unseen():
     html = "<p>a</p><svg><text>b</text></svg><video>c</video><script>d</script ><style>e</style><p>f</p><script>g"
     assert [b.text for b in html_blocks.blocks(html)] == ["a", "f"]
+
+
+def test_formulas_and_objects_are_read():
+    page = "<article><p>a <math><mi>x</mi><mo>=</mo><mn>2</mn></math> b</p><p>c <object data=u>old</object> d</p><object data=u><p>e</p><p>f</p></article>"
+    assert [b.text for b in html_blocks.blocks(page)] == ["a x=2 b", "c old d", "e", "f"]
+    assert [b.text for b in html_blocks.blocks("<p>a</p><math/><p>b</p><canvas><p>c</p>")] == ["a", "b", "c"]

@@ -8,15 +8,15 @@ from html import unescape
 
 # Element names of HTML by how they break or hold text
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var".split())
+INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var object math mi mn mo ms mtext mrow msup msub msubsup mfrac msqrt mroot mover munder munderover mstyle semantics".split())
 RAW = "script style".split()
-UNSEEN = "noscript template textarea svg iframe select object math canvas audio video".split()
+UNSEEN = "noscript template textarea svg iframe select canvas audio video".split()  # not shown, or not as text
 CLOSED_BY = {"p": frozenset("p div ul ol dl table h1 h2 h3 h4 h5 h6 section article aside nav header footer main form pre blockquote address fieldset figure hr li dt dd td th tr".split()), "li": frozenset(["li"]), "dt": frozenset(["dt", "dd"]), "dd": frozenset(["dt", "dd"]), "tr": frozenset(["tr"]), "td": frozenset(["td", "th", "tr"]), "th": frozenset(["td", "th", "tr"]), "option": frozenset(["option"])}
 SCOPE = frozenset("ul ol dl table div section article main body nav aside".split())
 
 _MARKUP = re.compile(
     r"<!--.*?(?:-->|\Z)|<(?P<raw>" + "|".join(RAW) + r")(?=[\s/>])[^>]*>.*?(?:</(?P=raw)\s*>|\Z)"
-    r"|<(?:svg|math)(?=[\s/>])[^>]*/>|<(?P<unseen>" + "|".join(UNSEEN) + r")(?=[\s/>])[^>]*>.*?</(?P=unseen)\s*>"
+    r"|<svg(?=[\s/>])[^>]*/>|<(?P<unseen>" + "|".join(UNSEEN) + r")(?=[\s/>])[^>]*>.*?</(?P=unseen)\s*>"
     r"|<(?P<end>/?)(?P<tag>[a-z][a-z0-9:-]*)(?P<rest>(?>[^<>\"']+|\"[^\"]*\"|'[^']*')*+|[^<>]*)>|<[!?/][^>]*>",
     re.S | re.I,
 )
