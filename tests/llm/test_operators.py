@@ -287,14 +287,24 @@ def test_main_text(spark):
 def test_block_labeller_on_unseen_layouts():
     from tradeoff_ranges.llm.html_pages import page
 
-    wrong = total = 0
+    wrong = alone = total = 0
     for seed in range(50_000, 50_150):
         html, labels = page(seed)
         found = html_blocks.blocks(html)
         if len(found) == len(labels):
             wrong += (html_extract.label([found], html_extract.trained())[0] != np.array(labels, bool)).sum()
+            alone += (np.concatenate(html_extract.label([[b] for b in found], html_extract.trained())) != np.array(labels, bool)).sum()
             total += len(labels)
-    assert wrong < 0.02 * total
+    assert wrong < 0.02 * total and alone > 2 * wrong  # the rest of the page helps to judge a block
+
+
+def test_pages_of_many_blocks_are_read_in_slices(monkeypatch):
+    from tradeoff_ranges.llm.html_pages import page
+
+    pages = [html_blocks.blocks(page(seed)[0]) for seed in range(60_000, 60_020)]
+    whole = html_extract.label(pages, html_extract.trained())
+    monkeypatch.setattr(html_extract, "STEP_BLOCKS", 7)
+    assert all((a == b).all() for a, b in zip(whole, html_extract.label(pages, html_extract.trained()), strict=True))
 
 
 def test_pipeline_stages(spark):

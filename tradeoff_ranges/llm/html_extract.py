@@ -3,7 +3,8 @@
 A page is read as its sequence of leaf blocks. Each block becomes a vector: hashed tag
 path (tags and name words of all open elements, the innermost apart), hashed words, and a
 few shapes (length, share of links, place). A bidirectional LSTM in NumPy reads the whole
-sequence, so every block is judged in the context of the whole document. The model learns
+sequence, so every block is judged in the context of the whole document; a block's own
+vector reaches the output through it only. The model learns
 from invented pages with known labels (``html_pages``), once per process, and is
 broadcast; pages are labelled in batches of similar length.
 
@@ -29,21 +30,23 @@ PATH_CELLS, WORD_CELLS, SHAPES, HIDDEN = 192, 48, 6, 12
 STEP_BLOCKS = 20_000
 
 
+@lru_cache(100_000)
+def _path_cell(word: str) -> int:
+    return int(tv.span_hash(np.array([ord(c) for c in word], np.uint32), np.array([0]), np.array([len(word)]))[0]) % PATH_CELLS
+
+
 @lru_cache(100_000)
 def path_vector(path: tuple[str, ...]) -> np.ndarray:
     """Every tag and name word on the path, and again those of the innermost elements."""
     words = [f"{'tag' if i == 0 else 'name'} {w}" for entry in path for i, w in enumerate(entry.split())]
     last = [f"leaf {w}" for w in " ".join(path[-1:]).split()] + [f"above {w}" for w in " ".join(path[-2:-1]).split()]
     out = np.zeros(PATH_CELLS, np.float32)
-    for w in words + last:
-        h = int(tv.span_hash(np.array([ord(c) for c in w], np.uint32), np.array([0]), np.array([len(w)]))[0])
-        out[h % PATH_CELLS] = 1
+    out[[_path_cell(w) for w in words + last]] = 1
     return out
 
 
-def vectors(pages: list[list[Block]]) -> np.ndarray:
-    """One row for every block of every page, in order."""
-    flat = [b for p in pages for b in p]
+def vectors(flat: list[Block], place: np.ndarray) -> np.ndarray:
+    """One row for every block; ``place`` is where in its page it stands, from 0 to 1."""
     n = len(flat)
     out = np.zeros((n, PATH_CELLS + WORD_CELLS + SHAPES), np.float32)
     if not n:
@@ -56,13 +59,16 @@ def vectors(pages: list[list[Block]]) -> np.ndarray:
     bag = np.bincount(cells, minlength=n * WORD_CELLS).reshape(n, WORD_CELLS)
     out[:, PATH_CELLS : PATH_CELLS + WORD_CELLS] = bag / np.sqrt(np.maximum(count, 1))[:, None]
     chars = np.array([len(b.text) for b in flat])
-    place = np.concatenate([np.arange(len(p)) / max(1, len(p) - 1) for p in pages])
     ended = np.array([b.text[-1] in ".!?:;\"'" for b in flat])
     shapes = [np.log1p(chars) / 5, np.array([b.linked for b in flat]) / np.maximum(chars, 1), place, np.log1p(count) / 3, ended, np.array([len(b.path) for b in flat]) / 10]
     out[:, PATH_CELLS + WORD_CELLS :] = np.stack(shapes, 1)
     return out
 
 
+def places(pages: list[list[Block]]) -> np.ndarray:
+    return np.concatenate([np.zeros(0), *(np.arange(len(p)) / max(1, len(p) - 1) for p in pages)])
+
+
 def _padded(sizes: list[int]) -> tuple[np.ndarray, np.ndarray]:
     """Row numbers (pages x steps; len(rows) where there is none), forwards and backwards."""
     starts, longest, total = np.concatenate([[0], np.cumsum(sizes)]), max(sizes), sum(sizes)
@@ -78,12 +84,17 @@ def _sigmoid(x):
     return 1 / (1 + np.exp(-x))
 
 
-def _read(x: np.ndarray, order: np.ndarray, w: dict, d: str, keep: list | None = None) -> np.ndarray:
+def _gates(x: np.ndarray, w: dict) -> dict[str, np.ndarray]:
+    """What each block adds to the gates, in both directions."""
+    return {d: x @ w["x" + d] + w["b" + d] for d in "fr"}
+
+
+def _read(gates: np.ndarray, order: np.ndarray, w: dict, d: str, keep: list | None = None) -> np.ndarray:
     """Hidden state at each block, read in ``order``; ``keep`` gets what training needs."""
     H = w["h" + d].shape[0]
-    gates = np.concatenate([x @ w["x" + d] + w["b" + d], np.zeros((1, 4 * H), x.dtype)])
-    out = np.zeros((len(x) + 1, H), x.dtype)
-    h = np.zeros((len(order), H), x.dtype)
+    gates = np.concatenate([gates, np.zeros((1, 4 * H), gates.dtype)])
+    out = np.zeros((len(gates), H), gates.dtype)
+    h = np.zeros((len(order), H), gates.dtype)
     c = h.copy()
     for t in range(order.shape[1]):
         rows = order[:, t]
@@ -100,18 +111,20 @@ def _read(x: np.ndarray, order: np.ndarray, w: dict, d: str, keep: list | None =
     return out[:-1]
 
 
-def logits(x: np.ndarray, sizes: list[int], w: dict) -> np.ndarray:
+def logits(gates: dict[str, np.ndarray], sizes: list[int], w: dict) -> np.ndarray:
+    """Every block's vote passes through the recurrence: there is no other way to the output."""
     ahead, back = _padded(sizes)
-    return np.concatenate([_read(x, ahead, w, "f"), _read(x, back, w, "r")], 1) @ w["o"] + x @ w["direct"] + w["bias"]
+    return np.concatenate([_read(gates["f"], ahead, w, "f"), _read(gates["r"], back, w, "r")], 1) @ w["o"] + w["bias"]
 
 
 def _gradients(x, y, sizes, w):
     ahead, back = _padded(sizes)
     H, grads, kept = HIDDEN, {}, {"f": [], "r": []}
-    hidden = np.concatenate([_read(x, ahead, w, "f", kept["f"]), _read(x, back, w, "r", kept["r"])], 1)
-    z = hidden @ w["o"] + x @ w["direct"] + w["bias"]
+    gates = _gates(x, w)
+    hidden = np.concatenate([_read(gates["f"], ahead, w, "f", kept["f"]), _read(gates["r"], back, w, "r", kept["r"])], 1)
+    z = hidden @ w["o"] + w["bias"]
     dz = (_sigmoid(z) - y) / len(y)
-    grads["o"], grads["direct"], grads["bias"] = hidden.T @ dz, x.T @ dz, dz.sum()
+    grads["o"], grads["bias"] = hidden.T @ dz, dz.sum()
     dh_all = np.concatenate([np.outer(dz, w["o"]), np.zeros((1, 2 * H))])
     for d, part in (("f", slice(0, H)), ("r", slice(H, 2 * H))):
         dgate = np.zeros((len(x) + 1, 4 * H))
@@ -144,11 +157,11 @@ def trained(pages: int = 1200, rounds: int = 12, seed: int = 5) -> dict:
         if len(found) == len(labels):
             cases.append((found, np.array(labels, np.float64)))
     D, H = PATH_CELLS + WORD_CELLS + SHAPES, HIDDEN
-    w = {"o": rng.normal(0, 0.1, 2 * H), "direct": np.zeros(D), "bias": np.zeros(())}
+    w = {"o": rng.normal(0, 0.1, 2 * H), "bias": np.zeros(())}
     for d in "fr":
         w["x" + d], w["h" + d], w["b" + d] = rng.normal(0, 0.08, (D, 4 * H)), rng.normal(0, 0.2, (H, 4 * H)), np.zeros(4 * H)
         w["b" + d][H : 2 * H] = 1
-    xs = [vectors([c[0]]).astype(np.float64) for c in cases]
+    xs = [vectors(c[0], places([c[0]])).astype(np.float64) for c in cases]
     first, second, t = {k: 0.0 for k in w}, {k: 0.0 for k in w}, 0
     for r in range(rounds):
         order = rng.permutation(len(cases))
@@ -177,7 +190,10 @@ def label(pages: list[list[Block]], w: dict) -> list[np.ndarray]:
             b += 1
         own = order[a:b]
         sizes = [len(pages[i]) for i in own]
-        yes = logits(vectors([pages[i] for i in own]), sizes, w) > 0
+        flat, place = [block for i in own for block in pages[i]], places([pages[i] for i in own])
+        # a page of any number of blocks: their vectors are made and summed up in slices
+        parts = [_gates(vectors(flat[s : s + STEP_BLOCKS], place[s : s + STEP_BLOCKS]), w) for s in range(0, len(flat), STEP_BLOCKS)]
+        yes = logits({d: np.concatenate([p[d] for p in parts]) for d in "fr"}, sizes, w) > 0
         for i, part in zip(own, np.split(yes, np.cumsum(sizes)[:-1]), strict=True):
             out[i] = part
         a = b
