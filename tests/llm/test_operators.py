@@ -238,11 +238,41 @@ def test_sharding(spark, odd_docs, no_docs):
     assert sharding.assign(no_docs).count() == 0
 
 
-def test_one_more_shard_moves_little():
-    loads = {a: 1000 + a % 7 for a in range(4096)}
-    before, after = (sharding.place(loads, n, 4096, 128, 0.0005) for n in (40, 41))
-    moved = sum(a != b for a, b in zip(before, after, strict=True)) / 4096
-    assert moved < 0.5
+@pytest.mark.parametrize("law", ["even", "lognormal"])
+def test_one_more_shard_moves_little(law):
+    rng = np.random.default_rng(3)
+    sizes = np.full(1 << 16, 1000) if law == "even" else np.exp(rng.normal(7, 1.2, 1 << 16)).astype(int) + 1
+    loads = dict(enumerate(sizes.tolist()))
+    before, after = (np.array(sharding.place(loads, n, 1 << 16, 1024, 0.0005)) for n in (40, 41))
+    assert sizes[before != after].sum() < 2 / 41 * sizes.sum()  # ideal: 1 / 41
+    for where, n in ((before, 40), (after, 41)):
+        assert np.bincount(where, sizes, n).max() <= max(1.0005 * sizes.sum() / n, sizes.sum() / n + sizes.max())
+
+
+def test_shard_loads_keep_the_bound():
+    r = random.Random(6)
+    for shards in (1, 2, 5, 40):
+        loads = {a: r.choice([0, 1, 5, 100, 5000]) for a in r.sample(range(256), 120)} | {7: 90_000}
+        load = collections.Counter()
+        for arc, shard in enumerate(sharding.place(loads, shards, 256, 16, 0.01)):
+            load[shard] += loads.get(arc, 0)
+        mean = sum(loads.values()) / shards
+        assert max(load.values()) <= max(1.01 * mean, mean + 90_000)
+    ring, owners = sharding._ring(5, 16)  # with room everywhere an arc is at home
+    where = sharding.place(dict.fromkeys(range(256), 1), 5, 256, 16, 10)
+    assert where == [owners[next((k for k, p in enumerate(ring) if p >= (a << 64) // 256), 0)] for a in range(256)]
+
+
+def test_shards_of_odd_rows(odd_docs):
+    rows = sharding.assign(odd_docs, shards=3).collect()
+    assert {r["law"] for r in rows} == {"bytes"} and {r["grown_shard"] for r in rows} == {None}
+    slots = collections.defaultdict(list)
+    for r in rows:
+        slots[r["shard"]].append(r["slot"])
+    assert all(sorted(s) == list(range(len(s))) for s in slots.values())
+    assert sorted((r["doc_id"] is None, r["doc_id"], r["size"], r["text_crc32"]) for r in rows) == sorted((r["doc_id"] is None, r["doc_id"], 16 + len((r["text"] or "").encode()), zlib.crc32((r["text"] or "").encode())) for r in odd_docs.collect())
+    twice = [r["shard"] for r in rows if r["doc_id"] == 400]
+    assert len(twice) == 2 and len(set(twice)) == 1
 
 
 def test_vector_links_equal_brute_force(spark):
