@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 _own: list[str] = []
+_written: set[str] = set()
 
 
 def folder(spark: SparkSession) -> str:
@@ -16,12 +19,21 @@ def folder(spark: SparkSession) -> str:
     if named:
         return named.rstrip("/")
     if not _own:
-        _own.append("file://" + tempfile.mkdtemp(prefix="tradeoff_ranges_"))
+        made = tempfile.mkdtemp(prefix="tradeoff_ranges_")
+        atexit.register(shutil.rmtree, made, ignore_errors=True)
+        _own.append("file://" + made)
     return _own[0]
 
 
 def new_path(spark: SparkSession, name: str) -> str:
-    return f"{folder(spark)}/tables/{uuid.uuid4().hex}/{name}"
+    _written.add(key := uuid.uuid4().hex)
+    return f"{folder(spark)}/tables/{key}/{name}"
+
+
+def is_own(file: str) -> bool:
+    """Whether a file belongs to a table that this process wrote with ``saved``."""
+    parts = file.split("/")
+    return len(parts) > 3 and parts[-4] == "tables" and parts[-3] in _written
 
 
 def saved(df: DataFrame, name: str) -> DataFrame:
