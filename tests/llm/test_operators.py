@@ -6,11 +6,13 @@ import zlib
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 import regex
 
 from tradeoff_ranges.llm import counting, decontam, embeddings, html_blocks, html_extract, langid, neardup, packing, quality, registry, sharding, tokens
 from tradeoff_ranges.llm import textvec as tv
+from tradeoff_ranges.llm.blocks import looked_up
 from tradeoff_ranges.llm.components import components
 
 SF = "/root/testdata/sf0.001"
@@ -301,6 +303,37 @@ def test_vector_links_equal_brute_force(spark):
     assert embeddings.links(df.limit(0)).count() == 0
 
 
+def test_vector_links_of_the_whole_table(spark):
+    df = spark.read.parquet(f"{BIG}/embeddings.parquet")
+    rows = [r for r in df.select("vec_id", "label", "embedding").collect() if r["label"] is not None and r["embedding"] and None not in r["embedding"] and np.isfinite(r["embedding"]).all() and np.any(r["embedding"])]
+    x = np.array([r["embedding"] for r in rows], np.float32).astype(float)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    labels = np.unique([r["label"] for r in rows], return_inverse=True)[1]
+    near = (x @ x.T >= 0.98) & (labels[:, None] == labels[None, :])
+    got = {r["vec_id"]: r for r in embeddings.links(df).collect()}
+    root = roots(len(rows), np.argwhere(np.triu(near, 1)).tolist())
+    assert len(got) == df.count()
+    for i, r in enumerate(rows):
+        assert got[r["vec_id"]]["n_links"] == near[i].sum() - 1
+        assert got[r["vec_id"]]["component_id"] == min(rows[k]["vec_id"] for k in range(len(rows)) if root[k] == root[i])
+
+
+def test_vectors_in_one_bucket_by_chance_are_told_apart():
+    x = [[1.0, 0.0], [1.0, 0.0], [1.0, 0.01], [1.0, 0.0, 0.0]]
+    rows = pa.table({"node": [0, 1, 2, 3], "copies": [1] * 4, "chunk": [0] * 4, "lo": [0] * 4, "hi": [0] * 4, "table": [0] * 4, "keys": [[5]] * 4, "embedding": x, "bucket": [9] * 4, "label": ["a", "b", "b", "b"], "dim": [2, 2, 2, 3]})
+    out = pa.Table.from_batches(embeddings._judge_stream(rows.to_batches(max_chunksize=1), 0.98)).to_pylist()
+    assert sorted((r["node"], r["n_links"]) for r in out) == [(1, 1), (2, 1)]
+
+
+def test_lookup_of_hot_and_null_keys(spark):
+    rows = spark.createDataFrame([(i, None if i % 5 == 0 else 7 if i % 2 else i) for i in range(2000)], "i long, k long")
+    sizes = rows.where("k is not null").groupBy("k").count()
+    for n in (1, 2000, 10**7):
+        left = {(r["i"], r["count"]) for r in looked_up(rows, sizes.where("k % 4 != 2"), ["k"], "count", n).collect()}
+        assert left == {(i, None if i % 5 == 0 or i % 4 == 2 else 800 if i % 2 else 1) for i in range(2000)}
+        assert looked_up(rows, sizes, ["k"], "count", n, "inner").count() == 1600
+
+
 def test_main_text(spark):
     html = '<html><body><header>Site</header><nav><ul><li><a href="/a">Home</a></li></ul></nav><article><h1>A &amp; B</h1><p>First   para&nbsp;graph, long enough to read as text of an article.</p><script>x="</p>"</script><p>Second <b>bold</b><br>line of the article, which goes on for some words more.<p>Third one of it, and that is the end of the whole article here.</article><footer>&copy; 2024 someone</footer></body></html>'
     df = spark.createDataFrame([(1, "u", html, "x"), (2, None, None, "x"), (3, "u", "", "x"), (None, "u", "<div", "x"), (1, "u", html, "x")], "page_id long, url string, html string, text string")

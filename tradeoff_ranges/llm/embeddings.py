@@ -24,12 +24,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .blocks import dealt
+from .blocks import dealt, looked_up
 from .components import components
-from .scratch import saved
+from .scratch import dropped, saved
 
 TABLES, WIDTH, CELL = 28, 12, 1.6
 SEED = 20_011
+BLOCK = ["bucket", "lo", "hi", "label", "dim", "table"]
 SMALL = 48  # rows up to which blocks are judged together
 
 
@@ -149,8 +150,9 @@ def _judge_stream(batches, least: float):
             continue
         new = np.zeros(rows.num_rows, bool)
         new[0] = True
-        for k in ("bucket", "lo", "hi"):
-            v = rows.column(k).to_numpy()
+        for k in BLOCK:  # the hash of a bucket is not trusted: label, length and table must agree as well
+            v = rows.column(k).combine_chunks()
+            v = (v if pa.types.is_integer(v.type) else v.dictionary_encode().indices).to_numpy()
             new[1:] |= v[1:] != v[:-1]
         starts = np.flatnonzero(new)
         if len(starts) > 1:
@@ -166,21 +168,23 @@ def links(vectors: DataFrame, least: float = 0.98, tables: int = TABLES, width:
     rows = vectors.select("vec_id", "label", "embedding", *(F.when(sound, F.xxhash64(F.lit(k), "embedding")).alias(f"h{k}") for k in (1, 2)))
     equal = rows.where("h1 is not null").groupBy("label", "h1", "h2").agg(F.min("vec_id").alias("first_id"), F.count("*").alias("copies"), F.first("embedding").alias("embedding"))
     nodes = saved(equal.withColumn("node", F.monotonically_increasing_id()), "vectors")
+    n = nodes.count()
     hashed = nodes.select("node", "embedding").mapInArrow(partial(_hash, tables=tables, width=width), "node long, keys array<int>")
     hashed = saved(hashed, "hashed")
-    of = nodes.select("node", "label", "copies", "embedding").join(hashed, "node")
-    members = of.select("node", "label", F.size("embedding").alias("dim"), F.posexplode("keys").alias("table", "cell"))
+    of = nodes.select("node", "label", F.size("embedding").alias("dim"), "copies", "embedding").join(hashed, "node")
+    members = nodes.select("node", "label", F.size("embedding").alias("dim")).join(hashed, "node").select("node", "label", "dim", F.posexplode("keys").alias("table", "cell"))
     members = members.select("node", "table", F.xxhash64("label", "dim", "table", "cell").alias("bucket"))
     # full rows join only where a bucket has company
-    placed = dealt(members, "bucket", "node", limit).drop("bucket_rows").join(of.drop("label"), "node")
+    placed = dealt(members, "bucket", "node", limit, n).join(of, "node")
 
-    blocks = placed.repartition("bucket", "lo", "hi").sortWithinPartitions("bucket", "lo", "hi")
+    blocks = placed.repartition("bucket", "lo", "hi").sortWithinPartitions(*BLOCK)
     found = saved(blocks.mapInArrow(partial(_judge_stream, least=least), "node long, n_links long, root long"), "links")
     n_links = found.groupBy("node").agg(F.sum("n_links").alias("others"))
     groups = components(found.select(F.col("node").alias("a"), F.col("root").alias("b")))
-    known = nodes.select("node", "label", "h1", "h2", "first_id", "copies").join(n_links, "node", "left").join(groups, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    heads = known.groupBy("component").agg(F.min("first_id").alias("component_id"))
-    known = known.join(heads, "component").select("label", "h1", "h2", (F.col("copies") - 1 + F.coalesce("others", F.lit(0))).alias("n_links"), "component_id")
-    out = rows.select("vec_id", "label", "h1", "h2").join(known, ["label", "h1", "h2"], "left")
+    known = saved(nodes.select("node", "label", "h1", "h2", "first_id", "copies").join(n_links, "node", "left").join(groups, "node", "left").withColumn("component", F.coalesce("component", "node")), "classes_of_vectors")
+    dropped(hashed, found, nodes)
+    heads = known.groupBy("component").agg(F.min("first_id").alias("component_id"), F.count("*").alias("hits"))
+    known = looked_up(known, heads, ["component"], "hits", n, "inner").select("label", "h1", "h2", "copies", (F.col("copies") - 1 + F.coalesce("others", F.lit(0))).alias("n_links"), "component_id")
+    out = looked_up(rows.select("vec_id", "label", "h1", "h2"), known, ["label", "h1", "h2"], "copies", n)
     component = F.coalesce("component_id", "vec_id")
     return out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), F.coalesce(component == F.col("vec_id"), F.lit(True)).alias("kept"))

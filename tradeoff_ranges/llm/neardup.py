@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
-from .blocks import dealt
+from .blocks import dealt, looked_up
 from .components import components
 from .scratch import dropped, saved, unused
 
@@ -176,22 +176,25 @@ def classes(docs: DataFrame, threshold: float = 0.8, bands: int = BANDS, rows: i
     t = bands * rows
     schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, c1 long, c2 long, uid long, bands array<long>, light binary, sh array<int>"
     base = saved(docs.select("doc_id", "text", *_content(docs), F.monotonically_increasing_id().alias("uid")).mapInArrow(partial(_sign, bands=bands, rows=rows), schema), "signatures")
-    nodes = saved(base.where("c1 is not null").groupBy("c1").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "uid")).alias("first"), F.min("uid").alias("uid")), "texts")
-
-    members = base.where("bands is not null").select(F.explode("bands").alias("band"), F.col("c1").alias("node"))
-    hubs = members.groupBy("band").agg(F.min("node").alias("hub"), F.max("node").alias("last")).where("hub != last").select("band", "hub")
-    multi = saved(members.join(hubs, "band").select("band", "node", "hub").distinct(), "buckets")
+    n = base.count()
+    # a text is a node, named by one of its rows
+    nodes = saved(base.where("c1 is not null").groupBy("c1", "c2").agg(F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "uid")).alias("first"), F.min("uid").alias("node"), F.count("*").alias("copies")), "texts")
+    one = base.join(nodes.select(F.col("node").alias("uid")), "uid", "left_semi").withColumnRenamed("uid", "node")
+
+    members = saved(one.where("bands is not null").select(F.explode("bands").alias("band"), "node"), "members")
+    hubs = members.groupBy("band").agg(F.min("node").alias("hub"), F.max("node").alias("last"), F.count("*").alias("hits")).where("hub != last").select("band", "hub", "hits")
+    multi = saved(looked_up(members, hubs, ["band"], "hits", n, "inner").select("band", "node", "hub").distinct(), "buckets")
+    dropped(members)
     # only texts that share a bucket are looked at further
-    chosen = nodes.select("c1", "uid").join(multi.select(F.col("node").alias("c1")).distinct(), "c1", "left_semi").select(F.col("uid").alias("one"))
-    full = saved(base.select("uid", F.col("c1").alias("node"), "bands", "light", "sh").join(chosen, F.col("uid") == F.col("one"), "left_semi").drop("uid"), "candidates")
+    full = saved(one.join(multi.select("node").distinct(), "node", "left_semi").select("node", "bands", "light", "sh"), "candidates")
     pairs = multi.where("node != hub").select(F.col("hub").alias("a"), F.col("node").alias("b")).distinct()
     links = _verified(pairs, full.select("node", "sh"), threshold)
     found = components(links)
 
     # Buckets whose members still lie in several classes: all pairs across classes.
     placed = multi.select("band", "node").join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    open_bands = placed.groupBy("band").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count("*").alias("n")).where("x != y and n > 2").select("band")
-    rest = dealt(placed.join(open_bands, "band", "left_semi"), "band", "node", limit).join(full, "node")
+    open_bands = placed.groupBy("band").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.count("*").alias("hits")).where("x != y and hits > 2").select("band", "hits")
+    rest = dealt(looked_up(placed, open_bands, ["band"], "hits", n, "inner").drop("hits"), "band", "node", limit, n).join(full, "node")
     least = screen(t, threshold)
 
     def across(block: pa.Table) -> pa.Table:
@@ -201,12 +204,12 @@ def classes(docs: DataFrame, threshold: float = 0.8, bands: int = BANDS, rows: i
     if not more.isEmpty():
         found = components(links.unionByName(more))
 
-    first = nodes.select(F.col("c1").alias("node"), "first").join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    heads = first.groupBy("component").agg(F.min("first").alias("head"))
-    placed = first.select("node", "component").join(heads, "component").select(F.col("node").alias("c1"), "head")
-    out = base.select("doc_id", "uid", "c1", "c2").join(placed, "c1", "left")
+    first = saved(nodes.join(found, "node", "left").withColumn("component", F.coalesce("component", "node")), "classes_of_texts")
+    heads = first.groupBy("component").agg(F.min("first").alias("head"), F.count("*").alias("hits"))
+    heads = looked_up(first.select("c1", "c2", "copies", "component"), heads, ["component"], "hits", n, "inner").select("c1", "c2", "copies", "head")
+    out = looked_up(base.select("doc_id", "uid", "c1", "c2"), heads, ["c1", "c2"], "copies", n)
     out = saved(out.select("doc_id", F.when(F.col("head").isNull(), F.col("doc_id")).otherwise(F.col("head.doc_id")).alias("class_id"), F.coalesce(F.col("uid") == F.col("head.uid"), F.lit(True)).alias("kept"), "c1", "c2"), "classes")
-    dropped(base, nodes, multi, full, links, more)
+    dropped(base, nodes, multi, full, links, more, first)
     return out
 
 

@@ -1,34 +1,11 @@
-"""Tables written between steps, in the folder that all executors share.
-
-The folder is the session's ``spark.checkpoint.dir``. Only where that is unset, as in
-tests on one machine, a temporary folder is taken instead.
-"""
+"""Tables written between steps, in the folder that all executors share, and removed again."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
-_own: list[str] = []
-
-
-def folder(spark: SparkSession) -> str:
-    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if named:
-        return named.rstrip("/")
-    if not _own:
-        _own.append("file://" + tempfile.mkdtemp(prefix="tradeoff_ranges_"))
-    return _own[0]
-
-
-def saved(df: DataFrame, name: str) -> DataFrame:
-    """``df`` written once as Parquet and read again: cuts lineage, survives lost executors."""
-    spark = df.sparkSession
-    path = f"{folder(spark)}/tables/{uuid.uuid4().hex}/{name}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+from .. import storage
+from ..storage import saved  # noqa: F401
 
 
 def unused(df: DataFrame, name: str) -> str:
@@ -40,11 +17,12 @@ def unused(df: DataFrame, name: str) -> str:
 
 
 def dropped(*tables: DataFrame) -> None:
-    """Removes written tables that nothing will read again."""
+    """Removes written tables that nothing will read again; what ``saved`` didn't write stays."""
     for df in tables:
         for name in df.inputFiles()[:1]:
-            path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(name).getParent()
-            path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+            if storage.is_own(name):
+                path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(name).getParent()
+                path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
