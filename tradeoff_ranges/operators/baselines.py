@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from ..model import Bounds
 from .candidates import candidate_cuts
-from .dp import optimal_ranges
+from .dp import Solution
 
 
 def uniform_cuts(n: int, b: int, literal: bool = False) -> list[int]:
@@ -31,20 +31,43 @@ def maxdiff_cuts(values: DataFrame, b: int, n: int) -> list[int]:
     return sorted([*(r["pos"] for r in top.collect()), n])
 
 
-def squared_error_matrix(v: np.ndarray) -> np.ndarray:
-    """Sum of squared deviations from the mean of every range, times its length (whole numbers)."""
-    v = v.astype(np.int64)
+def squared_error_columns(v: np.ndarray):
+    """For every end, the sum of squared deviations from the mean of the ranges that end there,
+    by start; from prefix sums, one column at a time."""
+    v = v.astype(np.float64) - np.floor(np.mean(v))  # small numbers lose fewer digits
     s, q = np.concatenate([[0], np.cumsum(v)]), np.concatenate([[0], np.cumsum(v * v)])
-    j, i = np.arange(len(v))[:, None], np.arange(len(v))[None, :]
-    size = np.maximum(i - j + 1, 1)
-    total, squares = s[i + 1] - s[j], q[i + 1] - q[j]
-    return np.where(i >= j, squares - total.astype(np.float64) ** 2 / size, 0.0)
+    for i in range(len(v)):
+        total = s[i + 1] - s[: i + 1]
+        yield np.maximum(q[i + 1] - q[: i + 1] - total * total / np.arange(i + 1, 0, -1), 0.0)
+
+
+def squared_error_matrix(v: np.ndarray) -> np.ndarray:
+    """The same as a matrix, for the comparisons of small n."""
+    out = np.zeros((len(v), len(v)), np.float64, "F")
+    for i, column in enumerate(squared_error_columns(v)):
+        out[: i + 1, i] = column
+    return out
+
+
+def voptimal_layers(v: np.ndarray, b: int) -> Solution:
+    """Least squared error for 1..b ranges. No matrix is held: each end's column is made once
+    and serves all layers, so memory is n x b."""
+    n = len(v)
+    b = min(b, n)
+    cost, prev = np.full((b, n), np.inf), np.zeros((b, n), np.int64)
+    for i, column in enumerate(squared_error_columns(v)):
+        cost[0, i] = column[0]
+        for k in range(1, min(b, i + 1)):
+            tried = (cost[k - 1, k - 1 : i] + column[k:])[::-1]
+            at = int(tried.argmin())
+            cost[k, i], prev[k, i] = tried[at], i - at
+    return Solution(list(cost), list(prev), 0, b)
 
 
 def voptimal_cuts(values: DataFrame, b: int) -> list[int]:
     """Cuts of least squared error inside ranges, by dynamic programming over prefix sums."""
     t = values.orderBy("pos").select("v").toArrow()
-    return optimal_ranges(squared_error_matrix(t.column(0).to_numpy()), b).cuts()
+    return voptimal_layers(t.column(0).to_numpy(), b).cuts()
 
 
 def maxdiff_frontier_cuts(frontiers: DataFrame, bounds: Bounds, b: int, n: int) -> list[int]:

@@ -16,11 +16,12 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window
 
 from ..model import Bounds
+from ..storage import saved
 from . import staircase as sc
 from .distance import adjacent_distance, cover_area
 from .dp import Solution, optimal_ranges
 from .frontier import frontier
-from .loss import as_matrix, loss_columns
+from .loss import check_size, loss_columns, matrix
 
 
 def ranked_candidates(frontiers: DataFrame, bounds: Bounds, m: int, n: int) -> DataFrame:
@@ -52,7 +53,9 @@ def collapse(frontiers: DataFrame, bounds: Bounds, cuts: list[int], n: int) -> s
     """The segments between candidate cuts as weighted frontiers, on the driver (m of them)."""
     spark = frontiers.sparkSession
     placed = frontiers.select("pos", "x", "y").join(segment_map(spark, cuts, n), "pos")
-    merged = frontier(placed, ["seg"]).toArrow()
+    segments = saved(frontier(placed, ["seg"]), "segments")
+    check_size(segments.count())
+    merged = segments.toArrow()
     owned = cover_area(placed, bounds, ["seg", "pos"]).groupBy("seg").agg(F.sum("cover").alias("owned"), F.count("*").alias("members")).orderBy("seg").toArrow()
     bounds.check(n)
     return sc.of_rows(*(merged.column(k).to_numpy() for k in ("seg", "x", "y")), len(cuts), bounds, owned.column("members").to_numpy().astype(np.int64), owned.column("owned").to_numpy().astype(np.int64))
@@ -73,20 +76,19 @@ def approx_ranges(frontiers: DataFrame, bounds: Bounds, b: int, m: int | None =
     spark = frontiers.sparkSession
     if mode == "segments":
         f = collapse(frontiers, bounds, cuts, n)
-        small = as_matrix(loss_columns(spark, f), f.n)
+        small, _ = matrix(spark, f)
     else:
         if mode == "running":
             from .loss import local_frontiers
 
-            columns = loss_columns(spark, local_frontiers(frontiers, bounds), ends=cuts).select("i", "loss").toArrow()
-            by_end = {i: loss.as_py() for i, loss in zip(columns.column(0).to_pylist(), columns.column(1), strict=True)}
-            value = lambda j, i: by_end[i][j - 1]
+            columns = loss_columns(spark, local_frontiers(frontiers, bounds), ends=cuts).select("i", "loss").toArrow().sort_by("i")
+            by_end = (loss.values.to_numpy() for loss in columns.column(1))
         else:
-            value = lambda j, i: L[j - 1, i - 1]
+            by_end = (L[:i, i - 1] for i in cuts)
+        starts = np.concatenate([[0], cuts[:-1]]).astype(np.int64)
         small = np.zeros((len(cuts), len(cuts)), np.int64)
-        for e, i in enumerate(cuts):
-            for k in range(e + 1):
-                small[k, e] = value(cuts[k - 1] + 1 if k else 1, i)
+        for e, column in enumerate(by_end):
+            small[: e + 1, e] = column[starts[: e + 1]]
     return _expanded(optimal_ranges(small, b), cuts, len(cuts))
 
 

@@ -7,11 +7,28 @@ from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..model import Bounds
 from . import staircase as sc
-from .dp import INF, Solution, optimal_ranges
-from .loss import as_matrix, local_frontiers, loss_columns
+from .dp import Solution, _never, first_layer, layer, optimal_ranges
+from .loss import check_size, local_frontiers, matrix, rebased
+
+
+class Columns:
+    """Room for a growing matrix. States share it: each sees its own columns, and only the
+    state that sees all columns in use may add to them; others get a copy."""
+
+    def __init__(self, L: np.ndarray, more: int = 0):
+        self.used = len(L)
+        size = self.used + max(more, self.used // 16 + 16)
+        self.room = np.zeros((size, size), np.int64, "F")
+        self.room[: self.used, : self.used] = L
+
+    def grown(self, old: int, new: int) -> "Columns":
+        if self.used != old or new > len(self.room):
+            return Columns(self.room[:old, :old], new - old)
+        return self
 
 
 @dataclass
@@ -19,61 +36,70 @@ class State:
     frontiers: DataFrame  # pos, x, y
     bounds: Bounds
     f: sc.Frontiers
-    L: np.ndarray
+    columns: Columns
     solution: Solution
     version: int = 0
+    merges: int = 0  # those that the last step took
+
+    @property
+    def L(self) -> np.ndarray:
+        return self.columns.room[: self.f.n, : self.f.n]
 
 
 def build(frontiers: DataFrame, bounds: Bounds, b: int, prune: str | None = None) -> State:
     f = local_frontiers(frontiers, bounds)
-    L = as_matrix(loss_columns(frontiers.sparkSession, f), f.n)
-    return State(frontiers, bounds, f, L, optimal_ranges(L, b, prune=prune))
+    L, merges = matrix(frontiers.sparkSession, f)
+    return State(frontiers, bounds, f, Columns(L), optimal_ranges(L, b, prune=prune), merges=merges)
 
 
-def extend_rows(cost: list[np.ndarray], prev: list[np.ndarray], L: np.ndarray, first: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+def extend_rows(state: Solution, L: np.ndarray, first: int) -> Solution:
     """Layers with the entries from position ``first`` (0-based) computed, earlier ones kept."""
-    n, out_c, out_p = len(L), [], []
-    for k, (c, p) in enumerate(zip(cost, prev, strict=True), 1):
-        nc, np_ = np.full(n, INF, np.int64), np.zeros(n, np.int64)
-        nc[:first], np_[:first] = c[:first], p[:first]
-        for i in range(first, n):
-            if k == 1:
-                nc[i] = L[0, i]
-            elif i >= k - 1:
-                tried = out_c[-1][k - 2 : i] + L[k - 1 : i + 1, i]
-                at = len(tried) - 1 - int(np.argmin(tried[::-1]))
-                nc[i], np_[i] = tried[at], at + k - 1
-        out_c.append(nc), out_p.append(np_)
-    return out_c, out_p
-
-
-def _with_columns(state: State, frontiers: DataFrame, ends: list[int]) -> tuple[sc.Frontiers, np.ndarray]:
-    f = local_frontiers(frontiers, state.bounds)
-    L = np.zeros((f.n, f.n), np.int64)
-    keep = min(f.n, len(state.L))
-    L[:keep, :keep] = state.L[:keep, :keep]
-    if ends:
-        t = loss_columns(frontiers.sparkSession, f, ends=ends).select("i", "loss").toArrow()
-        for i, column in zip(t.column(0).to_pylist(), t.column(1), strict=True):
-            L[:i, i - 1] = column.values.to_numpy()
-    return f, L
-
-
-def _grown(state: State, frontiers: DataFrame) -> None:
-    r = frontiers.selectExpr("max(x) as x", "max(y) as y").first()
-    if r["x"] >= state.bounds.x or r["y"] >= state.bounds.y:
-        raise ValueError("new outcomes pass the bounds: take larger bounds (rebase) and build anew")
+    n, more, out = len(L), len(L) - len(state.cost[0]), Solution([], [], 0, state.b, state.exact)
+    for k, (c, p) in enumerate(zip(state.cost, state.prev, strict=True), 1):
+        if k == 1:
+            cost, prev = first_layer(L[0])
+        else:
+            cost, prev = np.append(c, np.full(max(0, more), _never(L))), np.append(p, np.zeros(max(0, more), np.int64))
+            cost, prev, seen = layer(out.cost[-1], L, k, None, first, cost[:n], prev[:n])
+            out.visited += seen
+        out.cost.append(cost), out.prev.append(prev)
+    return out
+
+
+def _points(frontiers: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """pos, x, y of few rows on the driver, size checked first."""
+    check_size(frontiers.count())
+    t = frontiers.select("pos", "x", "y").toArrow()
+    return tuple(t.column(k).to_numpy() for k in range(3))
+
+
+def _within(state: State, x: np.ndarray, y: np.ndarray) -> State:
+    """The state under bounds that hold the new outcomes: losses are rebased, not merged anew."""
+    bounds = Bounds(max(state.bounds.x, int(x.max(initial=0)) + 1), max(state.bounds.y, int(y.max(initial=0)) + 1))
+    if bounds == state.bounds:
+        return state
+    L, f = rebased(state.L, state.f, bounds)
+    s = optimal_ranges(L, len(state.solution.cost))
+    s.b, s.exact = state.solution.b, state.solution.exact
+    return State(state.frontiers, bounds, f, Columns(L), s, state.version)
 
 
 def extend_domain(state: State, frontiers: DataFrame) -> State:
-    """More values of t at the end: only new columns and new entries of the layers."""
-    _grown(state, frontiers)
-    old = len(state.L)
-    n = int(frontiers.selectExpr("max(pos)").first()[0])
-    f, L = _with_columns(state, frontiers, list(range(old + 1, n + 1)))
-    cost, prev = extend_rows(state.solution.cost, state.solution.prev, L, old)
-    s = Solution(cost, prev, 0, state.solution.b, state.solution.exact)
-    return State(frontiers, state.bounds, f, L, s, state.version + 1)
+    """More values of t at the end: only the new frontiers are read, only new columns and new
+    entries of the layers computed. New outcomes beyond the bounds enlarge them."""
+    old = state.f.n
+    pos, x, y = _points(frontiers.where(F.col("pos") > old))
+    if not len(pos):
+        return state
+    state = _within(state, x, y)
+    n, f = int(pos.max()), state.f
+    new = sc.of_rows(pos - old, x, y, n - old, state.bounds)
+    f = sc.Frontiers(np.concatenate([f.at[:-1], f.at[-1] + new.at]), *(np.concatenate([getattr(f, k), getattr(new, k)]) for k in ("x", "y", "weight", "own_cover")), state.bounds)
+    state.bounds.check(n)
+    columns = state.columns.grown(old, n)
+    _, merges = matrix(frontiers.sparkSession, f, columns.room, old)
+    columns.used = n
+    return State(frontiers, state.bounds, f, columns, extend_rows(state.solution, columns.room[:n, :n], old), state.version + 1, merges)
 
 
 def set_ranges(state: State, b: int, prune: str | None = None) -> State:
@@ -82,7 +108,7 @@ def set_ranges(state: State, b: int, prune: str | None = None) -> State:
         s = Solution(state.solution.cost, state.solution.prev, state.solution.visited, b, state.solution.exact)
     else:
         s = optimal_ranges(state.L, b, prune=prune, state=state.solution)
-    return State(state.frontiers, state.bounds, state.f, state.L, s, state.version)
+    return State(state.frontiers, state.bounds, state.f, state.columns, s, state.version)
 
 
 def drill_down(state: State, range_id: int, b: int) -> tuple[Solution, list[int]]:
@@ -94,9 +120,12 @@ def drill_down(state: State, range_id: int, b: int) -> tuple[Solution, list[int]
 
 
 def refresh_loss(state: State, frontiers: DataFrame, changed: list[int]) -> State:
-    """Changed frontiers at some positions: columns from the first of them on, layers too."""
-    _grown(state, frontiers)
-    first = min(changed)
-    f, L = _with_columns(state, frontiers, list(range(first, len(state.L) + 1)))
-    cost, prev = extend_rows(state.solution.cost, state.solution.prev, L, first - 1)
-    return State(frontiers, state.bounds, f, L, Solution(cost, prev, 0, state.solution.b, state.solution.exact), state.version + 1)
+    """Changed frontiers at some positions: columns from the first of them on, layers too.
+    Outcomes beyond the bounds enlarge them."""
+    first, n = min(changed) - 1, state.f.n
+    _, x, y = _points(frontiers.where(F.col("pos").isin(sorted(changed))))
+    state = _within(state, x, y)
+    f = local_frontiers(frontiers, state.bounds)
+    columns = Columns(state.L)
+    _, merges = matrix(frontiers.sparkSession, f, columns.room, first)
+    return State(frontiers, state.bounds, f, columns, extend_rows(state.solution, columns.room[:n, :n], first), state.version + 1, merges)

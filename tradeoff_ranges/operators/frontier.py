@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -42,13 +44,14 @@ def _local(batches, keys: list[str]):
 
 
 def frontier(grids: DataFrame, keys: list[str] | None = None, local: bool = False, salts: int = 1) -> DataFrame:
-    """Points of each group that no other point of the group dominates.
+    """Points of each group that no other point of the group dominates. Points without x or
+    without y are no outcomes and are left out.
 
     The least y of each x is a partial aggregate. ``local`` adds a pass over Arrow batches
     before the first shuffle (for axes with very many values); ``salts`` sweeps a hot group
     in that many parts first: merging frontiers is associative."""
     keys = keys or ["ds", "t"]
-    points = grids.select(*keys, "x", "y")
+    points = grids.select(*keys, "x", "y").where(F.col("x").isNotNull() & F.col("y").isNotNull())
     if local:
         points = points.mapInArrow(lambda it: _local(it, keys), points.schema)
     points = points.groupBy(*keys, "x").agg(F.min("y").alias("y"))
@@ -63,12 +66,12 @@ def frontier_antijoin(grids: DataFrame, keys: list[str] | None = None, axes: tup
     p, q = grids.select(*keys, *axes).distinct().alias("p"), grids.select(*keys, *axes).distinct().alias("q")
     same = [F.col(f"p.{k}").eqNullSafe(F.col(f"q.{k}")) for k in keys]
     below = [F.col(f"q.{a}") <= F.col(f"p.{a}") for a in axes]
-    less = F.lit(False)
-    for a in axes:
-        less = less | (F.col(f"q.{a}") < F.col(f"p.{a}"))
-    on = less
-    for c in [*same, *below]:
-        on = on & c
+    if len(axes) == 2:
+        x, y = axes
+        on = reduce(lambda a, c: a & c, [dominates(F.col(f"q.{x}"), F.col(f"q.{y}"), F.col(f"p.{x}"), F.col(f"p.{y}")), *same])
+    else:
+        less = reduce(lambda a, c: a | c, [F.col(f"q.{a}") < F.col(f"p.{a}") for a in axes])
+        on = reduce(lambda a, c: a & c, [less, *same, *below])
     return p.join(q, on, "left_anti")
 
 

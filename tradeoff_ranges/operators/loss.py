@@ -13,58 +13,145 @@ from .distance import cover_area, distance
 from .frontier import frontier
 
 COLUMN_SCHEMA = "i long, loss array<long>, merges long"
-#: Distinct x up to which running minima over heights beat carrying merged frontiers.
-HEIGHT_CELLS = 4096
+#: New columns up to which the driver computes them itself.
+FEW_COLUMNS = 64
 
 
 def local_frontiers(frontiers: DataFrame, bounds: Bounds) -> sc.Frontiers:
     """The frontiers of one dataset (pos, x, y) as arrays on the driver, size checked first."""
     n, rows = frontiers.agg(F.max("pos"), F.count("*")).first()
     n = int(n or 0)
-    if rows * 24 > MAX_BROADCAST_BYTES:
-        raise ValueError("too many frontier points for one task: use approx_ranges, which collapses them to segments first")
+    check_size(rows)
     bounds.check(max(1, n))
     t = frontiers.select("pos", "x", "y").toArrow()
     return sc.of_rows(*(t.column(k).to_numpy() for k in range(3)), n, bounds)
 
 
-def _balanced(n: int, parts: int) -> list[list[int]]:
-    """Columns by task: column i costs i merges, so long and short ones are paired."""
-    out: list[list[int]] = [[] for _ in range(max(1, min(parts, n)))]
-    for k, i in enumerate(range(n - 1, -1, -1)):
-        lap, at = divmod(k, len(out))
-        out[at if lap % 2 == 0 else len(out) - 1 - at].append(i)
-    return out
+def check_size(rows: int) -> None:
+    """Frontier points that are to be held by one process: refused beyond the broadcast limit."""
+    if rows * 24 > MAX_BROADCAST_BYTES:
+        raise ValueError("too many frontier points for one task: use approx_ranges with fewer candidates, which collapses them to segments first")
+
+
+def _balanced(ends: list[int], parts: int) -> list[list[int]]:
+    """Ends by task, in runs of neighbours of about the same number of starts in total."""
+    total, out, so_far = sum(e + 1 for e in ends), [], 0
+    for e in ends:
+        part = min(parts - 1, so_far * parts // total)
+        if not out or part != out[-1][0]:
+            out.append((part, []))
+        out[-1][1].append(e)
+        so_far += e + 1
+    return [own for _, own in out]
+
 
+def _tasks(spark, ends: list[int], parts: int | None) -> DataFrame:
+    tasks = _balanced(ends, parts or spark.sparkContext.defaultParallelism)
+    return spark.createDataFrame(list(enumerate(tasks)), "k int, task array<int>").repartitionByRange(len(tasks), "k").select("task")
 
-def loss_columns(spark, f: sc.Frontiers, recursion: str = "cover", kernel: str = "auto", ends: list[int] | None = None, parts: int | None = None) -> DataFrame:
+
+def loss_columns(spark, f: sc.Frontiers, recursion: str = "cover", kernel: str = "carried", ends: list[int] | None = None, parts: int | None = None) -> DataFrame:
     """One row per range end i (1-based): loss of ranges 1..i, 2..i, .., i..i.
 
-    The frontiers are broadcast, tasks own balanced sets of columns, nothing is shuffled.
-    ``kernel``: ``heights`` (running minima), ``merging`` (one growing frontier), ``scratch``
-    (every range merged anew, the baseline) or by size."""
+    The frontiers are broadcast, tasks own runs of ends with even work, nothing is shuffled.
+    ``kernel``: ``carried`` (a growing frontier, only as far as the column before differs),
+    ``merging`` (one growing frontier to the first position), ``heights`` (running minima) or
+    ``scratch`` (every range merged anew, the baseline)."""
+    check_size(len(f.x))
     xs = np.unique(f.x)
-    by_heights = kernel == "heights" or kernel == "auto" and len(xs) <= HEIGHT_CELLS and f.n * len(xs) * 8 <= MAX_BROADCAST_BYTES
+    if kernel == "heights" and f.n * len(xs) * 8 > MAX_BROADCAST_BYTES:
+        raise ValueError("too many heights for one task")
     held = spark.sparkContext.broadcast((f, xs))
 
+    def columns(f, xs, task):
+        if kernel == "carried" and recursion == "cover":
+            whole = None
+            for i, first, part, merges in sc.changed_covers(f, task):
+                whole = part if first == 0 else np.concatenate([whole[:first], part])
+                yield i, sc.losses(f, i, whole), merges
+        elif kernel == "heights":
+            h, steps = sc.heights(f, xs), np.diff(np.append(xs, f.bounds.x))
+            for i in task:
+                yield i, sc.column_by_heights(h, steps, f, i), i
+        elif kernel == "scratch":
+            for i in task:
+                yield i, np.array([sc.loss_from_scratch(f, j, i) for j in range(i + 1)]), i * (i + 1) // 2
+        else:
+            for i in task:
+                yield i, *sc.column_by_merging(f, i, recursion)
+
     def run(batches):
-        f, xs = held.value
-        h, steps = (sc.heights(f, xs), np.diff(np.append(xs, f.bounds.x))) if by_heights else (None, None)
         for batch in batches:
             for task in batch.column(0).to_pylist():
-                for i in task:
-                    if by_heights:
-                        column, merges = sc.column_by_heights(h, steps, f, i), i
-                    elif kernel == "scratch":
-                        column, merges = np.array([sc.loss_from_scratch(f, j, i) for j in range(i + 1)]), i * (i + 1) // 2
-                    else:
-                        column, merges = sc.column_by_merging(f, i, recursion)
+                for i, column, merges in columns(*held.value, task):
                     yield pa.RecordBatch.from_arrays([pa.array([i + 1]), pa.array([column], pa.list_(pa.int64())), pa.array([merges])], ["i", "loss", "merges"])
 
-    parts = parts or spark.sparkContext.defaultParallelism
-    tasks = _balanced(f.n, parts) if ends is None else [[e - 1] for e in ends]
-    rows = spark.createDataFrame([(k, t) for k, t in enumerate(tasks)], "k int, task array<int>").repartitionByRange(len(tasks), "k").select("task")
-    return rows.mapInArrow(run, COLUMN_SCHEMA)
+    return _tasks(spark, list(range(f.n)) if ends is None else sorted(e - 1 for e in ends), parts).mapInArrow(run, COLUMN_SCHEMA)
+
+
+def _fill(L: np.ndarray, f: sc.Frontiers, changes) -> int:
+    """Columns of L from changed covers in order of their ends; returns the merges."""
+    merges, covers = 0, None
+    members, owned = np.concatenate([[0], np.cumsum(f.weight)]), np.concatenate([[0], np.cumsum(f.own_cover)])
+    for i, first, part, n in changes:
+        if first and covers is None:  # the column before is already in L
+            covers = (L[:i, i - 1] + owned[i] - owned[:i]) // (members[i] - members[:i])
+        covers = part if first == 0 else np.concatenate([covers[:first], part])
+        L[: i + 1, i] = (members[i + 1] - members[: i + 1]) * covers - (owned[i + 1] - owned[: i + 1])
+        merges += n
+    return merges
+
+
+def matrix_here(f: sc.Frontiers) -> np.ndarray:
+    """The loss matrix in this process."""
+    L = np.zeros((f.n, f.n), np.int64, "F")
+    _fill(L, f, sc.changed_covers(f, list(range(f.n))))
+    return L
+
+
+def matrix(spark, f: sc.Frontiers, L: np.ndarray | None = None, first: int = 0, parts: int | None = None) -> tuple[np.ndarray, int]:
+    """The loss matrix on the driver, and the merges it took. What tasks send are the covers
+    that change from column to column, far fewer than the matrix has entries; the rest is
+    filled in here. ``L``: known columns below ``first``, of at least f.n rows and columns,
+    from which the others are computed and into which they go."""
+    check_size(len(f.x))
+    if L is None:
+        if f.n * f.n * 8 > 4 * MAX_BROADCAST_BYTES:
+            raise ValueError("matrix too large for the driver: use optimal_ranges_layers or approx_ranges")
+        L = np.zeros((f.n, f.n), np.int64, "F")
+    if first and f.n - first <= FEW_COLUMNS:  # a job would take longer
+        members, owned = np.cumsum(f.weight[first - 1 :: -1])[::-1], np.cumsum(f.own_cover[first - 1 :: -1])[::-1]
+        before = (L[:first, first - 1] + owned) // members
+        return L, _fill(L, f, sc.changed_covers(f, list(range(first, f.n)), before))
+    held = spark.sparkContext.broadcast(f)
+
+    def run(batches):
+        for batch in batches:
+            for task in batch.column(0).to_pylist():
+                found = list(sc.changed_covers(held.value, task))
+                if found:
+                    yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in found]), pa.array([r[1] for r in found]), pa.array([r[2] for r in found], pa.list_(pa.int64())), pa.array([r[3] for r in found])], ["i", "first", "covers", "merges"])
+
+    got = _tasks(spark, list(range(first, f.n)), parts).mapInArrow(run, "i long, first long, covers array<long>, merges long").toArrow().sort_by("i")
+    rows = zip(got.column("i").to_pylist(), got.column("first").to_pylist(), (c.values.to_numpy() for c in got.column("covers")), got.column("merges").to_pylist(), strict=True)
+    return L, _fill(L, f, rows)
+
+
+def rebased(L: np.ndarray, f: sc.Frontiers, bounds: Bounds) -> tuple[np.ndarray, sc.Frontiers]:
+    """Matrix and frontiers under larger bounds, without a merge: a cover grows by what its
+    least x and y say, and those of a range are the least of its members."""
+    dx, dy = bounds.x - f.bounds.x, bounds.y - f.bounds.y
+    low_x, low_y = f.x[f.at[:-1]], f.y[f.at[1:] - 1]
+    grows = lambda x, y: dy * (f.bounds.x - x) + dx * (bounds.y - y)
+    own = f.weight * grows(low_x, low_y)
+    if (f.weight > 1).any():
+        raise ValueError("segments don't know the least x and y of each grid: collapse anew")
+    bounds.check(f.n)
+    out, owned, members = np.zeros_like(L, order="F"), np.concatenate([[0], np.cumsum(own)]), np.concatenate([[0], np.cumsum(f.weight)])
+    for i in range(f.n):
+        x, y = (np.minimum.accumulate(v[i::-1])[::-1] for v in (low_x, low_y))
+        out[: i + 1, i] = L[: i + 1, i] + (members[i + 1] - members[: i + 1]) * grows(x, y) - (owned[i + 1] - owned[: i + 1])
+    return out, sc.Frontiers(f.at, f.x, f.y, f.weight, f.own_cover + own, bounds)
 
 
 def long_form(columns: DataFrame) -> DataFrame:

@@ -2,13 +2,19 @@
 
 from __future__ import annotations
 
+from bisect import bisect_left
 from dataclasses import dataclass
+from itertools import islice
 
 import numpy as np
 
 from ..model import Bounds
 
 
+#: Mean points of a frontier from which merging arrays beats merging lists.
+LARGE = 96
+
+
 @dataclass
 class Frontiers:
     """The frontiers of positions 1..n of one dataset, end to end (a compact array form)."""
@@ -90,26 +96,79 @@ def _owned(f: Frontiers, i: int) -> np.ndarray:
     return np.cumsum(f.own_cover[i::-1])[::-1]
 
 
+def _add_point(xs: list[int], ys: list[int], x: int, y: int, b: Bounds) -> int:
+    """Puts a point into a staircase (sorted lists); returns by how much its cover grows."""
+    s = bisect_left(xs, x)
+    height = ys[s - 1] if s else b.y
+    if (ys[s] if s < len(xs) and xs[s] == x else height) <= y:
+        return 0
+    gain, at, e = 0, x, s
+    while e < len(xs) and ys[e] >= y:  # the points that it dominates
+        gain += (xs[e] - at) * (height - y)
+        at, height = xs[e], ys[e]
+        e += 1
+    gain += ((xs[e] if e < len(xs) else b.x) - at) * (height - y)
+    xs[s:e], ys[s:e] = [x], [y]
+    return gain
+
+
+def covers_leftwards(f: Frontiers, i: int, rows: tuple[list, list, list] | None = None):
+    """Cover of the merged frontier of j..i for j = i, i - 1, .. 0. Small frontiers are merged
+    point by point into lists, large ones as arrays."""
+    if len(f.x) > LARGE * f.n:
+        x, y = f[i]
+        yield cover(x, y, f.bounds)
+        for j in range(i - 1, -1, -1):
+            x, y = merge(x, y, *f[j])
+            yield cover(x, y, f.bounds)
+        return
+    at, px, py = rows or (f.at.tolist(), f.x.tolist(), f.y.tolist())
+    xs: list[int] = []
+    ys: list[int] = []
+    area = 0
+    for j in range(i, -1, -1):
+        for k in range(at[j], at[j + 1]):
+            area += _add_point(xs, ys, px[k], py[k], f.bounds)
+        yield area
+
+
+def changed_covers(f: Frontiers, ends: list[int], before: np.ndarray | None = None):
+    """For ascending ends i: i, the first start from which covers are new, these covers, merges.
+
+    Between neighbouring ends only the starts near the end change: once the merged frontier
+    of j..i covers no more than that of j..i - 1, the new grid adds nothing to it, nor to
+    any longer one. So a column is the one before it, but for its last part. ``before``:
+    the covers of the ranges that end right before the first end, if they are known."""
+    rows, whole = (f.at.tolist(), f.x.tolist(), f.y.tolist()), before
+    for i in ends:
+        old = whole.tolist() if whole is not None and len(whole) == i else None
+        found = []
+        for j, area in zip(range(i, -1, -1), covers_leftwards(f, i, rows), strict=True):
+            if old is not None and j < i and old[j] == area:
+                break
+            found.append(area)
+        part, first = np.array(found[::-1], np.int64), i + 1 - len(found)
+        whole = part if first == 0 else np.concatenate([whole[:first], part])
+        yield i, first, part, min(len(found), i)
+
+
+def losses(f: Frontiers, i: int, covers: np.ndarray) -> np.ndarray:
+    """Losses of the ranges that end at i, from their covers: the last len(covers) starts."""
+    return _members(f, i)[i + 1 - len(covers) :] * covers - _owned(f, i)[i + 1 - len(covers) :]
+
+
 def column_by_merging(f: Frontiers, i: int, recursion: str = "cover", first: int = 0) -> tuple[np.ndarray, int]:
     """The same by carrying one merged frontier leftwards. ``shift`` adds, at each step, the
     shift of the representative once for every grid held and the new grid's own distance;
     ``cover`` multiplies the merged cover. Also the number of merges."""
-    out = np.zeros(i + 1 - first, np.int64)
-    x, y = f[i]
-    members, owned, loss = int(f.weight[i]), int(f.own_cover[i]), int(f.weight[i]) * cover(x, y, f.bounds) - int(f.own_cover[i])
-    out[i - first] = loss
-    area = cover(x, y, f.bounds)
-    for j in range(i - 1, first - 1, -1):
-        nx, ny = merge(x, y, *f[j])
-        now = cover(nx, ny, f.bounds)
-        if recursion == "shift":
-            loss += members * (now - area) + int(f.weight[j]) * now - int(f.own_cover[j])
-        members, owned = members + int(f.weight[j]), owned + int(f.own_cover[j])
-        if recursion == "cover":
-            loss = members * now - owned
-        x, y, area = nx, ny, now
-        out[j - first] = loss
-    return out, i - first
+    covers = np.fromiter(islice(covers_leftwards(f, i), i + 1 - first), np.int64, i + 1 - first)[::-1]
+    if recursion == "cover":
+        return losses(f, i, covers), i - first
+    weight, own = f.weight[first : i + 1], f.own_cover[first : i + 1]
+    held = _members(f, i)[first + 1 :]  # grids that each start after the first finds merged
+    new = weight * covers - own
+    shift = held * (covers[:-1] - covers[1:])
+    return np.cumsum(np.append(shift, 0)[::-1] + new[::-1])[::-1], i - first
 
 
 def loss_from_scratch(f: Frontiers, j: int, i: int, loss: str = "sum"):

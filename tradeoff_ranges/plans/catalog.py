@@ -57,7 +57,7 @@ class Case:
 
     def matrix(self):
         f = lo.local_frontiers(self.frontiers, self.bounds)
-        return lo.as_matrix(lo.loss_columns(self.spark, f), f.n)
+        return lo.matrix(self.spark, f)[0]
 
 
 def case(grids: DataFrame) -> Case:

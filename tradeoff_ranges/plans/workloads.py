@@ -1,7 +1,9 @@
 """The experiments: how time, work, loss, distortion and ratio move with n, b and m.
 
-Every workload returns rows of one schema. ``visited`` counts cuts or merges, a measure of
-work that doesn't depend on the machine. Sequences of any n come from order numbers."""
+Every workload returns rows of one schema. ``visited`` counts the cuts that a program tried, or
+the merges that tasks made for a matrix: work that doesn't depend on the machine. Seconds are
+taken after a first job, so Spark's start is not in them. Sequences of any n come from order
+numbers."""
 
 from __future__ import annotations
 
@@ -32,6 +34,12 @@ def row(workload, variant, ds="", n=0, b=0, m=0, seconds=0.0, visited=0, loss=0.
     return (workload, variant, ds, n, b, m, round(float(seconds), 4), int(visited), float(loss), round(float(delta), 6), round(float(epsilon), 6))
 
 
+def warm(spark: SparkSession) -> None:
+    """Starts Python workers, so that no timing holds it."""
+    f = sc.of_rows(np.array([1, 2, 3]), np.array([1, 2, 3]), np.array([3, 2, 1]), 3, Bounds(4, 4))
+    lo.matrix(spark, f)
+
+
 def timed(f: Callable):
     began = time.perf_counter()
     out = f()
@@ -68,10 +76,11 @@ def lengths(spark, sf_dir, sizes) -> list[int]:
 def w1_loss_matrix(spark, sf_dir, sizes=(50, 100), more=(200, 400, 1000, 2000), kinds=KINDS):
     """Loss matrix: the incremental forms at all n, every range from scratch at ``sizes`` only."""
     out = []
+    warm(spark)
     for kind in kinds:
         for n in lengths(spark, sf_dir, [*sizes, *more]):
             _, _, f = local(spark, sf_dir, n, kind)
-            for kernel in ("scratch", "merging", "heights"):
+            for kernel in ("scratch", "merging", "heights", "carried"):
                 if kernel == "scratch" and n not in sizes:
                     continue
                 got, s = timed(lambda f=f, k=kernel: lo.loss_columns(spark, f, kernel=k).agg(F.sum("merges"), F.sum(F.aggregate("loss", F.lit(0).cast("long"), lambda a, x: a + x))).first())
@@ -83,9 +92,10 @@ def w2_dp_forms(spark, sf_dir, sizes=(50, 100, 200, 400), scratch=(50,), b=20):
     """Dynamic program: matrix first, recomputed incrementally, recomputed from scratch (at
     the n of ``scratch`` only)."""
     out = []
+    warm(spark)
     for n in sizes:
         _, _, f = local(spark, sf_dir, n)
-        s, sec = timed(lambda f=f: dp.optimal_ranges(lo.as_matrix(lo.loss_columns(spark, f), f.n), b))
+        s, sec = timed(lambda f=f: dp.optimal_ranges(lo.matrix(spark, f)[0], b))
         out.append(row("w2", "matrix", n=f.n, b=b, seconds=sec, visited=s.visited, loss=s.total()))
         for name, amortise in (("online", True), ("online_scratch", False)):
             if amortise or n in scratch:
@@ -94,15 +104,19 @@ def w2_dp_forms(spark, sf_dir, sizes=(50, 100, 200, 400), scratch=(50,), b=20):
     return frame(spark, out)
 
 
-def _exact(workload, L, b, sec_L, ds=""):
-    """The optimum, and rows of the unpruned and both pruned programs on a known matrix."""
-    out, n = [row(workload, "matrix_only", ds, len(L), seconds=sec_L, visited=len(L) * (len(L) - 1) // 2)], len(L)
-    best = None
-    for name, prune in (("full", None), ("seed", "seed"), ("floor", "floor")):
-        s, sec = timed(lambda p=prune: dp.optimal_ranges(L, b, prune=p))
-        best = s.total()
-        out.append(row(workload, name, ds, n, b, seconds=sec, visited=s.visited, loss=best, epsilon=1))
-    return best, out
+PROGRAMS = {"full": None, "seed": "seed", "floor": "floor", "blocks": "blocks"}
+
+
+def _exact(workload, L, b, ds="", kept=None):
+    """The optimum, and rows of the unpruned and the pruned programs on a known matrix. ``kept``
+    holds solutions of fewer ranges and their seconds, from which the programs go on."""
+    out, kept = [], {} if kept is None else kept
+    for name, prune in PROGRAMS.items():
+        before, spent = kept.get(name, (None, 0.0))
+        s, sec = timed(lambda p=prune, before=before: dp.optimal_ranges(L, b, prune=p, state=before))
+        kept[name] = s, spent + sec
+        out.append(row(workload, name, ds, len(L), b, seconds=spent + sec, visited=s.visited, loss=s.total(), epsilon=1))
+    return s.total(), out
 
 
 def _heuristic(workload, frontiers, bounds, L, b, m, best, ds=""):
@@ -116,34 +130,38 @@ def _heuristic(workload, frontiers, bounds, L, b, m, best, ds=""):
     return out
 
 
-def _matrix(spark, f) -> tuple[np.ndarray, float]:
-    """The matrix in the order that the programs read, so that they don't copy it."""
-    return timed(lambda: np.asfortranarray(lo.as_matrix(lo.loss_columns(spark, f), f.n)))
+def _matrix(workload, spark, f) -> tuple[np.ndarray, tuple]:
+    """The matrix, and a row of its seconds and merges."""
+    (L, merges), sec = timed(lambda: lo.matrix(spark, f))
+    return L, row(workload, "matrix_only", "", f.n, seconds=sec, visited=merges)
 
 
 def w3_by_n(spark, sf_dir, sizes=(100, 500, 1000, 2000, 5000, 10000), b=20, m=100):
     out = []
+    warm(spark)
     for n in lengths(spark, sf_dir, sizes):
         frontiers, bounds, f = local(spark, sf_dir, n)
-        L, sec = _matrix(spark, f)
-        best, rows = _exact("w3", L, b, sec)
-        out += rows + _heuristic("w3", frontiers, bounds, L, b, min(m, f.n), best)
+        L, first = _matrix("w3", spark, f)
+        best, rows = _exact("w3", L, b)
+        out += [first, *rows] + _heuristic("w3", frontiers, bounds, L, b, min(m, f.n), best)
     return frame(spark, out)
 
 
 def w4_by_b(spark, sf_dir, n=5000, ranges=(10, 20, 50, 100), m=100):
+    warm(spark)
     frontiers, bounds, f = local(spark, sf_dir, n)
-    L, sec = _matrix(spark, f)
-    out = []
-    for b in ranges:
-        best, rows = _exact("w4", L, b, sec)
+    L, first = _matrix("w4", spark, f)
+    out, kept = [first], {}
+    for b in sorted(ranges):
+        best, rows = _exact("w4", L, b, kept=kept)
         out += rows + _heuristic("w4", frontiers, bounds, L, b, min(m, f.n), best)
     return frame(spark, out)
 
 
 def w5_by_m(spark, sf_dir, n=5000, b=100, cuts=(100, 200, 500, 1000, 2000, 5000)):
+    warm(spark)
     frontiers, bounds, f = local(spark, sf_dir, n)
-    L, _ = _matrix(spark, f)
+    L, _ = _matrix("w5", spark, f)
     best = dp.optimal_ranges(L, b).total()
     return frame(spark, [r for m in sorted({min(m, f.n) for m in cuts}) for r in _heuristic("w5", frontiers, bounds, L, b, m, best) if r[1].startswith("approx")])
 
@@ -151,11 +169,9 @@ def w5_by_m(spark, sf_dir, n=5000, b=100, cuts=(100, 200, 500, 1000, 2000, 5000)
 def _one_dataset(pdf: pd.DataFrame, workload: str, b: int, m: int, bx: int, by: int) -> pd.DataFrame:
     n = int(pdf["pos"].max())
     f = sc.of_rows(pdf["pos"].to_numpy(), pdf["x"].to_numpy(), pdf["y"].to_numpy(), n, Bounds(bx, by))
-    L = np.zeros((n, n), np.int64)
-    for i in range(n):
-        L[: i + 1, i] = sc.column_by_merging(f, i)[0]
+    L = lo.matrix_here(f)
     b, out = min(b, n), []
-    for name, prune in (("full", None), ("seed", "seed"), ("floor", "floor")):
+    for name, prune in PROGRAMS.items():
         s, sec = timed(lambda p=prune: dp.optimal_ranges(L, b, prune=p))
         out.append(row(workload, name, pdf["ds"].iloc[0], n, b, seconds=sec, visited=s.visited, loss=s.total(), delta=sc.distortion(f, s.cuts())[0], epsilon=1))
     best = s.total()
@@ -229,12 +245,12 @@ def w7_distortion_real(spark, sf_dir, rates=RATES):
         f = lo.local_frontiers(frontiers, bounds)
         values = {"x": f.x[f.at[:-1]], "y": f.y[f.at[1:] - 1]}  # the best of each goal alone
         gaps = {f"maxdiff_{axis}": np.abs(np.diff(v)) for axis, v in values.items()} | {"maxdiff_frontier": _gaps(f)}
-        fitted = {f"voptimal_{axis}": dp.optimal_ranges(bl.squared_error_matrix(v), f.n) for axis, v in values.items()}
+        fitted = {f"voptimal_{axis}": bl.voptimal_layers(v, f.n) for axis, v in values.items()}
 
         def others(b, gaps=gaps, fitted=fitted):
             return {k: _largest(g, b) for k, g in gaps.items()} | {k: s.cuts(b) for k, s in fitted.items()}
 
-        out += _distortions("w7", f, lo.as_matrix(lo.loss_columns(spark, f), f.n), rates, name, others)
+        out += _distortions("w7", f, lo.matrix(spark, f)[0], rates, name, others)
     return frame(spark, out)
 
 
@@ -260,10 +276,7 @@ def each_sequence(frontiers: DataFrame, judge: Callable) -> DataFrame:
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         n = int(pdf["pos"].max())
         f = sc.of_rows(pdf["pos"].to_numpy(), pdf["x"].to_numpy(), pdf["y"].to_numpy(), n, Bounds(int(pdf["bx"].iloc[0]), int(pdf["by"].iloc[0])))
-        L = np.zeros((n, n), np.int64, "F")
-        for i in range(n):
-            L[: i + 1, i] = sc.column_by_merging(f, i)[0]
-        return pd.DataFrame(judge(pdf["ds"].iloc[0], f, L), columns=COLUMNS)
+        return pd.DataFrame(judge(pdf["ds"].iloc[0], f, lo.matrix_here(f)), columns=COLUMNS)
 
     return frontiers.groupBy("ds").applyInPandas(run, SCHEMA)
 
@@ -317,6 +330,7 @@ def w9_ratio(spark, sf_dir, sizes=tuple(range(100, 1001, 100)), kinds=KINDS, b=2
 def w10_extend(spark, sf_dir, sizes=(100, 500, 1000, 2000, 5000, 10000), b=20):
     """One more value of t: kept state against a rerun."""
     out = []
+    warm(spark)
     for n in lengths(spark, sf_dir, sizes):
         frontiers, bounds = sequence(spark, sf_dir, n)
         count = frontiers.agg(F.max("pos")).first()[0]
@@ -324,7 +338,7 @@ def w10_extend(spark, sf_dir, sizes=(100, 500, 1000, 2000, 5000, 10000), b=20):
         kept, s1 = timed(lambda st=state, f=frontiers: ex.extend_domain(st, f))
         anew, s2 = timed(lambda f=frontiers, bd=bounds: ex.build(f, bd, b))
         for name, st, s in (("extend", kept, s1), ("rerun", anew, s2)):
-            out.append(row("w10", name, n=count, b=b, seconds=s, visited=count if name == "extend" else count * (count - 1) // 2, loss=st.solution.total()))
+            out.append(row("w10", name, n=count, b=b, seconds=s, visited=st.merges, loss=st.solution.total()))
     return frame(spark, out)
 
 
