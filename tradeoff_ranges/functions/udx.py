@@ -11,6 +11,7 @@ from pyspark.sql import types as T
 from ..model import Bounds
 from ..operators import staircase as sc
 from ..operators.dp import optimal_ranges
+from ..operators.loss import matrix_here
 
 POINTS = T.ArrayType(T.StructType([T.StructField("x", T.LongType()), T.StructField("y", T.LongType())]))
 
@@ -43,15 +44,19 @@ def frontier_agg(x: pd.Series, y: pd.Series) -> list:
     return _reduced(x.to_numpy(np.int64), y.to_numpy(np.int64))
 
 
+@F.pandas_udf(T.LongType())
+def cover_agg(x: pd.Series, y: pd.Series, bx: pd.Series, by: pd.Series) -> int:
+    """Cover of the frontier of a group. For groups that fit a task: reduce with ``frontier`` first."""
+    none = np.zeros(0, np.int64)
+    return sc.cover(*sc.merge(none, none, x.to_numpy(np.int64), y.to_numpy(np.int64)), Bounds(int(bx.iloc[0]), int(by.iloc[0])))
+
+
 def recommend(rows: pd.DataFrame, b: int) -> list[tuple[int, int, int, int]]:
     """range_id, lo_pos, hi_pos, total_loss of one dataset's frontiers (pos, x, y)."""
     n = int(rows["pos"].max())
     bounds = Bounds(int(rows["bx"].iloc[0]), int(rows["by"].iloc[0]))
     f = sc.of_rows(rows["pos"].to_numpy(), rows["x"].to_numpy(), rows["y"].to_numpy(), n, bounds)
-    L = np.zeros((n, n), np.int64)
-    for i in range(n):
-        L[: i + 1, i] = sc.column_by_merging(f, i)[0]
-    s = optimal_ranges(L, min(b, n))
+    s = optimal_ranges(matrix_here(f), min(b, n))
     cuts = s.cuts()
     return [(k + 1, lo + 1, hi, s.total()) for k, (lo, hi) in enumerate(zip([0, *cuts[:-1]], cuts, strict=True))]
 
@@ -77,4 +82,5 @@ def register(spark: SparkSession) -> None:
     spark.udf.register("cover_area", cover_area_udf)
     spark.udf.register("frontier_distance", frontier_distance_udf)
     spark.udf.register("frontier_agg", frontier_agg)
+    spark.udf.register("cover_agg", cover_agg)
     spark.udtf.register("recommend_ranges", RecommendRanges)

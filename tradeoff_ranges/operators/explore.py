@@ -73,9 +73,8 @@ def _points(frontiers: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return tuple(t.column(k).to_numpy() for k in range(3))
 
 
-def _within(state: State, x: np.ndarray, y: np.ndarray) -> State:
-    """The state under bounds that hold the new outcomes: losses are rebased, not merged anew."""
-    bounds = Bounds(max(state.bounds.x, int(x.max(initial=0)) + 1), max(state.bounds.y, int(y.max(initial=0)) + 1))
+def enlarge(state: State, bounds: Bounds) -> State:
+    """The state under larger bounds: losses are rebased, no frontier is merged anew."""
     if bounds == state.bounds:
         return state
     L, f = rebased(state.L, state.f, bounds)
@@ -84,6 +83,11 @@ def _within(state: State, x: np.ndarray, y: np.ndarray) -> State:
     return State(state.frontiers, bounds, f, Columns(L), s, state.version)
 
 
+def _within(state: State, x: np.ndarray, y: np.ndarray) -> State:
+    """The state under bounds that hold these outcomes as well."""
+    return enlarge(state, Bounds(max(state.bounds.x, int(x.max(initial=0)) + 1), max(state.bounds.y, int(y.max(initial=0)) + 1)))
+
+
 def extend_domain(state: State, frontiers: DataFrame) -> State:
     """More values of t at the end: only the new frontiers are read, only new columns and new
     entries of the layers computed. New outcomes beyond the bounds enlarge them."""

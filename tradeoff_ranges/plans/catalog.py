@@ -231,10 +231,26 @@ def merge_tree_quarter(spark, sf_dir):
     return fr.merge_tree(leaf, [["quarter", "month", "t"], ["quarter", "month"], ["quarter"]]).select(F.date_format("quarter", DAY).alias("t"), "x", "y")
 
 
-@query(f"{B1} SELECT a.pos, count(*) AS n_kept FROM f AS a JOIN f AS b ON b.pos = a.pos + 1 AND a.x = b.x AND a.y = b.y GROUP BY a.pos")
+@query(f"{B1} SELECT a.pos, count(*) AS n_kept FROM f AS a JOIN f AS b ON b.pos = a.pos + 1 AND a.x = b.x GROUP BY a.pos")
 def frontier_intersect(spark, sf_dir):
-    f = months(spark, sf_dir).frontiers.select("pos", "x", "y")
-    return f.intersect(f.select((F.col("pos") - 1).alias("pos"), "x", "y")).groupBy("pos").agg(F.count("*").alias("n_kept"))
+    """Durations that stay on the frontier from one month to the next."""
+    f = months(spark, sf_dir).frontiers.select("pos", "x")
+    return f.intersect(f.select((F.col("pos") - 1).alias("pos"), "x")).groupBy("pos").agg(F.count("*").alias("n_kept"))
+
+
+@query(f"WITH {G2} SELECT {T}, count(*) AS n, count(DISTINCT y) AS n_y, round(avg(x), 4) AS mean_x, round(stddev_samp(x), 4) AS sd_x, round(quantile_cont(x, 0.5), 4) AS median_x, round(corr(x, y), 6) AS r FROM g GROUP BY t")
+def grid_statistics(spark, sf_dir):
+    """Statistics of each day's outcomes."""
+    g = sources.price_distance(spark, sf_dir)
+    stats = g.groupBy("t").agg(F.count("*").alias("n"), F.countDistinct("y").alias("n_y"), F.round(F.avg("x"), 4).alias("mean_x"), F.round(F.stddev_samp("x"), 4).alias("sd_x"), F.round(F.percentile("x", 0.5), 4).alias("median_x"), F.round(F.corr("x", "y"), 6).alias("r"))
+    return _t(stats)
+
+
+@query()
+def grid_sketches(spark, sf_dir):
+    """Approximate counts and quantiles of each day's outcomes, by mergeable sketches."""
+    g = sources.price_distance(spark, sf_dir)
+    return _t(g.groupBy("t").agg(F.approx_count_distinct("x", 0.01).alias("n_x"), F.percentile_approx("x", [0.25, 0.5, 0.75], 10_000).alias("quartiles_x")))
 
 
 @query(f"{B1} SELECT a.pos, a.x, a.y FROM f AS a WHERE NOT EXISTS (SELECT 1 FROM f AS b WHERE b.pos = a.pos + 1 AND a.x = b.x AND a.y = b.y)")
@@ -327,6 +343,20 @@ def loss_matrix_cover(spark, sf_dir):
     return _columns(months(spark, sf_dir), kernel="merging")
 
 
+@query(MATRIX1)
+def loss_matrix_carried(spark, sf_dir):
+    return _columns(months(spark, sf_dir))
+
+
+@query(MATRIX1)
+def loss_matrix_rebased(spark, sf_dir):
+    """The matrix under smaller bounds, brought to those of all outcomes without a merge."""
+    c = months(spark, sf_dir)
+    tight = lo.local_frontiers(c.frontiers, Bounds.of(c.frontiers))
+    L, _ = lo.rebased(lo.matrix(c.spark, tight)[0], tight, c.bounds)
+    return spark.createDataFrame([(j + 1, i + 1, int(L[j, i])) for i in range(len(L)) for j in range(i + 1)], "j long, i long, loss long")
+
+
 @query(MATRIX1)
 def loss_matrix_heights(spark, sf_dir):
     return _columns(months(spark, sf_dir), kernel="heights")
@@ -382,6 +412,7 @@ query(o.optimum(G1, 5), "optimal_b5")(_optimal(months, 5))
 query(o.optimum(G1, 5), "optimal_b5_atmost")(_optimal(months, 5, exact=False))
 query(o.optimum(G1, 5), "optimal_seed")(_optimal(months, 5, prune="seed"))
 query(o.optimum(G1, 5), "optimal_floor")(_optimal(months, 5, prune="floor"))
+query(o.optimum(G1, 5), "optimal_blocks")(_optimal(months, 5, prune="blocks"))
 
 
 @query(o.optimum(G1, 3))
@@ -481,6 +512,17 @@ query(APPROX, "approx_matrix")(_approx("matrix"))
 # Exploration -------------------------------------------------------------------------
 
 
+@query(o.optimum(G1, 5))
+def extend_past_bounds(spark, sf_dir):
+    """The kept state knows the bounds of its own outcomes only; those that come later and all
+    the rest of the grids enlarge them."""
+    c = months(spark, sf_dir)
+    known = c.frontiers.where(F.col("pos") <= c.n - 5)
+    state = ex.extend_domain(ex.build(known, Bounds.of(known), 5), c.frontiers)
+    state = ex.enlarge(state, c.bounds)
+    return solution(spark, 5, state.solution.total(), state.solution.cuts())
+
+
 @query(o.optimum(G1, 5))
 def extend_domain(spark, sf_dir):
     c = months(spark, sf_dir)
@@ -623,7 +665,7 @@ VOPT = f"{B2}, {SERIES}, L AS (SELECT a.pos AS j, b.pos AS i, sum(s.v * s.v) - s
 def voptimal_1d(spark, sf_dir):
     c = days(spark, sf_dir)
     v = bl.series(c.frontiers, "y").orderBy("pos").select("v").toArrow().column(0).to_numpy()
-    s = dp.optimal_ranges(bl.squared_error_matrix(v), 3)
+    s = bl.voptimal_layers(v, 3)
     return spark.createDataFrame([(round(float(s.total()), 4),)], "squared_error double")
 
 

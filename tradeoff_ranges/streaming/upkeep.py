@@ -18,6 +18,7 @@ from ..operators import staircase as sc
 from ..operators.frontier import frontier
 
 UPDATE_SCHEMA = "ds string, t timestamp, x array<long>, y array<long>, version long"
+DAY_MS = 86_400_000
 STATE_SCHEMA = "x array<long>, y array<long>, version long"
 
 
@@ -27,20 +28,20 @@ def _update(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[
         return
     x, y, version = state.get if state.exists else ([], [], 0)
     x, y = np.array(x, np.int64), np.array(y, np.int64)
-    before = (x.tolist(), y.tolist())
+    before, newest = (x.tolist(), y.tolist()), state.getCurrentWatermarkMs()
     for frame in frames:
+        newest = max(newest, int(frame["ts"].max().timestamp() * 1000))
         x, y = sc.merge(x, y, frame["x"].to_numpy(np.int64), frame["y"].to_numpy(np.int64))
     if (x.tolist(), y.tolist()) != before:
         version += 1
         yield pd.DataFrame({"ds": [key[0]], "t": [key[1]], "x": [x.tolist()], "y": [y.tolist()], "version": [version]})
     state.update((x.tolist(), y.tolist(), version))
-    if state.getCurrentWatermarkMs() > 0:
-        state.setTimeoutTimestamp(state.getCurrentWatermarkMs() + 86_400_000)
+    state.setTimeoutTimestamp(newest + DAY_MS)
 
 
 def frontier_stream(outcomes: DataFrame, retention: str = "30 days") -> DataFrame:
     """``outcomes``: ds, t, x, y, ts (a stream). Emits a key's frontier whenever it changes.
-    Keys without news beyond the watermark are dropped from the state."""
+    The state of a key is dropped once the watermark is a day past its last news."""
     rows = outcomes.withColumn("t", F.col("t").cast("timestamp")).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", retention)
     return rows.groupBy("ds", "t").applyInPandasWithState(_update, UPDATE_SCHEMA, STATE_SCHEMA, "update", GroupStateTimeout.EventTimeTimeout)
 
