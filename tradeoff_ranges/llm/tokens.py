@@ -17,7 +17,7 @@ import numpy as np
 from . import textvec as tv
 from .hashtable import HashTable
 
-MAX_WORDS = 1 << 19  # a worker's table starts afresh beyond that
+MAX_WORDS = 1 << 20  # a worker's table starts afresh beyond that
 
 
 def default_path(name: str) -> str:
