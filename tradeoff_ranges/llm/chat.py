@@ -35,6 +35,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .scratch import dropped, saved
+
 ROLES = ["system", "user", "assistant"]
 STATES = [(r, begins) for begins in (True, False) for r in range(3)]
 # How speakers are called
@@ -159,12 +161,15 @@ def _lessons(turns: list[tuple[str, str | None]]) -> Iterator[tuple[list[int], l
 
 
 def fit(conversations: DataFrame, max_turns: int = 20_000) -> Hmm:
-    """Counts on the ``max_turns`` turns of known role whose conversations come first in hash
-    order: whole conversations, but for one that passes the bound, and the same on each run."""
-    model = Hmm()
-    order = [F.xxhash64("conv_id").alias("h"), *(F.col(c) for c in ("conv_id", "turn", "role", "text"))]
-    known = conversations.where(F.col("role").isin(ROLES) & F.col("conv_id").isNotNull()).select(*order)
-    rows = known.orderBy("h", "conv_id", "turn", "role", "text").limit(max_turns).collect()
+    """Counts on at most ``max_turns`` turns of known role: conversations spread by a hash, whole
+    but for one that passes the bound, and the same on each run. The bound is applied on
+    executors; the driver gets these turns only."""
+    model, n = Hmm(), max(1, conversations.count())
+    names = ["h", "conv_id", "turn", "role", "text"]
+    known = conversations.where(F.col("role").isin(ROLES) & F.col("conv_id").isNotNull()).select(F.xxhash64("conv_id").alias("h"), *names[1:])
+    sample = saved(known.where(F.pmod("h", F.lit(n)) < max_turns).orderBy(*names).limit(max_turns), "turns")
+    rows = sample.orderBy(*names).collect()
+    dropped(sample)
     for _, own in groupby(rows, key=lambda r: r["conv_id"]):
         for states, seen in _lessons([(r["role"], r["text"]) for r in own]):
             model.learn(states, seen)
