@@ -6,8 +6,13 @@ bounded sample of labelled rows, spread evenly over the corpus by a hash of ``do
 the log-probability matrix (languages x cells, a few hundred kB) is broadcast, and whole
 texts are scored batch by batch in NumPy as one sparse product.
 
+``keep_identified`` also asks whether a text is in any learned language at all: the
+likelihood of its grams is held against that of letters drawn one by one, with the
+frequencies that they have in all languages together. Grams of a learned language speak
+for it, random letters, other languages and other scripts against.
+
 Defined results: null text, empty text and text without a letter are ``und`` with score 0;
-no labelled row at all makes every row ``und``; null ``doc_id`` is never held out and never
+no labelled row at all makes every row ``und``; more than 1,000 languages are an error; null ``doc_id`` is never held out and never
 learned from; repeated rows are predicted each; further columns of the input are not read;
 ties go to the first language in name order. Texts are read whole, in bounded batches.
 """
@@ -25,6 +30,7 @@ from . import textvec as tv
 
 UNDETERMINED = "und"
 MAX_LANGUAGES = 1000
+DOUBT = 3.0
 
 
 @dataclass
@@ -107,13 +113,35 @@ def fit(docs: DataFrame, per_language: int = 3000, buckets: int = 1 << 15, smoot
     return Model(names, log_prob, np.log((texts + 1) / (texts.sum() + len(names))))
 
 
-def score(texts: list[str], model: Model) -> tuple[list[str], np.ndarray]:
-    """Language and posterior of each text."""
+def pooled_log_prob(model: Model) -> np.ndarray:
+    """Log probability of every cell in all languages together."""
+    weight = np.exp(model.log_prior)
+    return np.log((np.exp(model.log_prob.astype(np.float64)) * weight[:, None]).sum(0) / weight.sum())
+
+
+def by_chance(cells: list[np.ndarray], pooled: np.ndarray) -> list[np.ndarray]:
+    """Log probability of every gram if letters were drawn one by one, or cells evenly where
+    that is likelier (letters of no learned language); 0 for grams that cross texts."""
+    share = np.log(len(cells))  # every order has about an equal share of the grams
+    letter = pooled[np.minimum(cells[0], len(pooled) - 1)] + share
+    drawn, out = np.zeros(len(letter)), []
+    for order, c in enumerate(cells, 1):
+        drawn[: max(0, len(letter) - order + 1)] += letter[order - 1 :]
+        out.append(np.where(c < len(pooled), np.maximum(drawn - share, -np.log(len(pooled))), 0))
+    return out
+
+
+def score(texts: list[str], model: Model, pooled: np.ndarray | None = None) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """Language, posterior, and evidence of each text: the most nats by which a learned
+    language explains its grams better than chance does, where a single gram, being unseen
+    perhaps, speaks against it by ``DOUBT`` at most (0 where ``pooled`` is not given)."""
     if not model.languages or not texts:
-        return [UNDETERMINED] * len(texts), np.zeros(len(texts))
+        return [UNDETERMINED] * len(texts), np.zeros(len(texts)), np.zeros(len(texts))
     buckets = model.log_prob.shape[1]
     cells, offsets, letters = grams(texts, buckets)
     logs = np.tile(model.log_prior, (len(texts), 1))
+    chance = None if pooled is None else by_chance(cells, pooled)
+    evidence = np.full(len(texts), 0.0 if pooled is None else -np.inf)
     for k in range(len(model.languages)):
         row = np.append(model.log_prob[k], np.float32(0))
         total = np.zeros(offsets[-1] + 1)
@@ -121,19 +149,26 @@ def score(texts: list[str], model: Model) -> tuple[list[str], np.ndarray]:
             total[1:] += row[c]
         np.cumsum(total, out=total)
         logs[:, k] += total[offsets[1:]] - total[offsets[:-1]]
+        if chance is not None:
+            total[:] = 0
+            for c, x in zip(cells, chance, strict=True):
+                total[1:] += np.maximum(row[c] - x, -DOUBT)
+            np.cumsum(total, out=total)
+            evidence = np.maximum(evidence, total[offsets[1:]] - total[offsets[:-1]])
     best = logs.argmax(1)
     posterior = 1 / np.exp(logs - logs.max(1, keepdims=True)).sum(1)
     none = letters == 0
-    return [UNDETERMINED if x else model.languages[i] for i, x in zip(best.tolist(), none.tolist(), strict=True)], np.where(none, 0.0, posterior)
+    return [UNDETERMINED if x else model.languages[i] for i, x in zip(best.tolist(), none.tolist(), strict=True)], np.where(none, 0.0, posterior), evidence
 
 
-def _scored(texts: list[str], model: Model) -> tuple[list[str], np.ndarray]:
-    names, scores = [], [np.zeros(0)]
+def _scored(texts: list[str], model: Model, pooled: np.ndarray | None = None) -> tuple[list[str], np.ndarray, np.ndarray]:
+    names, scores, evidence = [], [np.zeros(0)], [np.zeros(0)]
     for a, b in tv.spans_by_size([len(t) for t in texts]):
-        x, y = score(texts[a:b], model)
+        x, y, z = score(texts[a:b], model, pooled)
         names += x
         scores.append(y)
-    return names, np.concatenate(scores)
+        evidence.append(z)
+    return names, np.concatenate(scores), np.concatenate(evidence)
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
@@ -142,20 +177,26 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            names, scores = _scored(tv.text_column(batch, "text"), held.value)
+            names, scores, _ = _scored(tv.text_column(batch, "text"), held.value)
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(names, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", held_out_column().alias("held_out"), "text").mapInArrow(run, f"doc_id {kind}, held_out boolean, lang_pred string, score double")
 
 
-def keep_identified(docs: DataFrame, model: Model, least: float = 0.3) -> DataFrame:
-    """Rows whose language is found with a posterior of ``least`` or more; all columns."""
-    held = docs.sparkSession.sparkContext.broadcast(model)
+def keep_identified(docs: DataFrame, model: Model, least: float = 0.3, against: float = 2.0, in_all: float = 100.0) -> DataFrame:
+    """Rows whose language is found with a posterior of ``least`` or more, but for those whose
+    evidence speaks against every learned language by ``against`` nats per character and by
+    ``in_all`` together, so that no short text goes on thin evidence; all columns. Prose in a
+    learned language has about +2.6 a character; foreign passages, secrets and license lines
+    inside prose lower that, random letters have -2.8 to -4."""
+    held = docs.sparkSession.sparkContext.broadcast((model, pooled_log_prob(model) if model.languages else None))
 
     def run(batches):
         for batch in batches:
-            names, scores = _scored(tv.text_column(batch, "text"), held.value)
-            yield batch.filter(pa.array((np.array(names, object) != UNDETERMINED) & (scores >= least), pa.bool_()))
+            texts = tv.text_column(batch, "text")
+            names, scores, evidence = _scored(texts, *held.value)
+            enough = evidence > -np.maximum(in_all, against * np.array([len(t) for t in texts]))
+            yield batch.filter(pa.array((np.array(names, object) != UNDETERMINED) & (scores >= least) & enough, pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
