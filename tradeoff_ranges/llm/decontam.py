@@ -10,8 +10,9 @@ of 30 shingles and a document of 20,000 is under 0.002.) Candidates are then ver
 the exact number of the item's shingles in the whole document.
 
 The sketches travel to the tasks, not the documents: no shuffle. Items are taken in
-blocks of at most ``block_bytes`` of text, so what is broadcast is bounded; every block
-meets all documents.
+blocks of about ``block_bytes`` of text; every block meets all documents. Where there are
+several, each block's result is written before the next index is built, so one index at a
+time is held by the driver and by executors.
 
 Defined results: null, empty and shorter texts than five words match no longer item and are
 not dropped for one; items below five words are searched with ``short`` only, as one run of all
@@ -31,6 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textvec as tv
+from .scratch import dropped, saved
 
 WIDTH = 5
 FILTER_BITS = 20
@@ -121,9 +123,11 @@ def _long(h: np.ndarray, offsets: np.ndarray, index: Index) -> list[tuple[int, i
     return out
 
 
-def _blocks(items: DataFrame, block_bytes: int):
-    total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    n = -(-total // block_bytes) or 1
+def _block_count(items: DataFrame, block_bytes: int) -> int:
+    return -(-(items.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // block_bytes) or 1
+
+
+def _blocks(items: DataFrame, n: int):
     part = F.pmod(F.xxhash64("item_id", "text"), F.lit(n))
     for i in range(n):
         rows = (items if n == 1 else items.where(part == i)).where(F.col("text").isNotNull()).select("item_id", "text").collect()
@@ -133,8 +137,8 @@ def _blocks(items: DataFrame, block_bytes: int):
 def hits(docs: DataFrame, items: DataFrame, threshold: float = 0.8, block_bytes: int = 32 << 20, short: bool = False) -> DataFrame:
     """doc_id, item_id, n_shared, n_item, containment: a row for each item in each document."""
     doc_kind, item_kind = docs.schema["doc_id"].dataType.simpleString(), items.schema["item_id"].dataType.simpleString()
-    parts = []
-    for rows in _blocks(items, block_bytes):
+    parts, n = [], _block_count(items, block_bytes)
+    for rows in _blocks(items, n):
         held = docs.sparkSession.sparkContext.broadcast(build(rows, threshold, short))
 
         def run(batches, held=held):
@@ -148,13 +152,18 @@ def hits(docs: DataFrame, items: DataFrame, threshold: float = 0.8, block_bytes:
                     kinds = [batch.schema[0].type, None, pa.int32(), pa.int32(), pa.float64()]
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], ["doc_id", "item_id", "n_shared", "n_item", "containment"])
 
-        parts.append(docs.select("doc_id", "text").mapInArrow(run, f"doc_id {doc_kind}, item_id {item_kind}, n_shared int, n_item int, containment double"))
+        found = docs.select("doc_id", "text").mapInArrow(run, f"doc_id {doc_kind}, item_id {item_kind}, n_shared int, n_item int, containment double")
+        if n > 1:
+            found = saved(found, "hits")
+            held.destroy()
+        parts.append(found)
     return reduce(DataFrame.unionByName, parts)
 
 
 def keep_clean(docs: DataFrame, items: DataFrame, threshold: float = 0.8, block_bytes: int = 32 << 20, short: bool = False) -> DataFrame:
     """Rows in which no item is found; all columns."""
-    for rows in _blocks(items, block_bytes):
+    n, left = _block_count(items, block_bytes), None
+    for rows in _blocks(items, n):
         held = docs.sparkSession.sparkContext.broadcast(build(rows, threshold, short))
 
         def run(batches, held=held):
@@ -166,4 +175,10 @@ def keep_clean(docs: DataFrame, items: DataFrame, threshold: float = 0.8, block_
                 yield batch.filter(pa.array(clean))
 
         docs = docs.mapInArrow(run, docs.schema)
+        if n > 1:
+            docs = saved(docs, "clean")
+            held.destroy()
+            if left is not None:
+                dropped(left)
+            left = docs
     return docs
