@@ -116,13 +116,27 @@ def matrix(spark, f: sc.Frontiers, L: np.ndarray | None = None, first: int = 0,
     from which the others are computed and into which they go."""
     check_size(len(f.x))
     if L is None:
-        if f.n * f.n * 8 > 4 * MAX_BROADCAST_BYTES:
-            raise ValueError("matrix too large for the driver: use optimal_ranges_layers or approx_ranges")
+        check_square(f.n)
         L = np.zeros((f.n, f.n), np.int64, "F")
-    if first and f.n - first <= FEW_COLUMNS:  # a job would take longer
+    before = None
+    if first and f.n - first <= FEW_COLUMNS:
         members, owned = np.cumsum(f.weight[first - 1 :: -1])[::-1], np.cumsum(f.own_cover[first - 1 :: -1])[::-1]
         before = (L[:first, first - 1] + owned) // members
-        return L, _fill(L, f, sc.changed_covers(f, list(range(first, f.n)), before))
+    return L, _fill(L, f, changes(spark, f, first, before, parts))
+
+
+def check_square(n: int) -> None:
+    """Positions whose ranges are all to be weighed by the driver: refused beyond about 11,000."""
+    if n * n * 8 > 4 * MAX_BROADCAST_BYTES:
+        raise ValueError("matrix too large for the driver: use optimal_ranges_layers or approx_ranges")
+
+
+def changes(spark, f: sc.Frontiers, first: int = 0, before: np.ndarray | None = None, parts: int | None = None):
+    """``changed_covers`` of all ends from ``first`` on, in order, made in tasks; of few ends
+    here. ``before``: the covers of the ranges that end right before the first."""
+    check_size(len(f.x))
+    if first and f.n - first <= FEW_COLUMNS:  # a job would take longer
+        return sc.changed_covers(f, list(range(first, f.n)), before)
     held = spark.sparkContext.broadcast(f)
 
     def run(batches):
@@ -133,25 +147,98 @@ def matrix(spark, f: sc.Frontiers, L: np.ndarray | None = None, first: int = 0,
                     yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in found]), pa.array([r[1] for r in found]), pa.array([r[2] for r in found], pa.list_(pa.int64())), pa.array([r[3] for r in found])], ["i", "first", "covers", "merges"])
 
     got = _tasks(spark, list(range(first, f.n)), parts).mapInArrow(run, "i long, first long, covers array<long>, merges long").toArrow().sort_by("i")
-    rows = zip(got.column("i").to_pylist(), got.column("first").to_pylist(), (c.values.to_numpy() for c in got.column("covers")), got.column("merges").to_pylist(), strict=True)
-    return L, _fill(L, f, rows)
-
-
-def rebased(L: np.ndarray, f: sc.Frontiers, bounds: Bounds) -> tuple[np.ndarray, sc.Frontiers]:
-    """Matrix and frontiers under larger bounds, without a merge: a cover grows by what its
-    least x and y say, and those of a range are the least of its members."""
+    return zip(got.column("i").to_pylist(), got.column("first").to_pylist(), (c.values.to_numpy() for c in got.column("covers")), got.column("merges").to_pylist(), strict=True)
+
+
+class Columns:
+    """A growing loss matrix, held as the covers by which each column differs from the one
+    before: far fewer than it has entries. States share it: each sees its own columns, and
+    only the state that sees all of them may add to them; others get a copy."""
+
+    def __init__(self, first: list[int] | None = None, covers: list[np.ndarray] | None = None):
+        self.first, self.covers = first or [], covers or []
+
+    def grown(self, old: int) -> "Columns":
+        return self if len(self.covers) == old else Columns(self.first[:old], self.covers[:old])
+
+    def add(self, found) -> int:
+        """Takes the next columns from ``changes``; returns the merges."""
+        merges = 0
+        for _, first, part, n in found:
+            self.first.append(first)
+            self.covers.append(part)
+            merges += n
+        return merges
+
+    def column(self, i: int) -> np.ndarray:
+        """Covers of the ranges that end at i, by start: its own, then those of earlier columns."""
+        out, missing = np.zeros(i + 1, np.int64), i + 1
+        while missing:
+            first = self.first[i]
+            if first < missing:
+                out[first:missing] = self.covers[i][: missing - first]
+                missing = first
+            i -= 1
+        return out
+
+    def bands(self, f: sc.Frontiers, first: int = 0, lo: int = 0, hi: int | None = None, width: int = 128):
+        """Neighbouring ends of lo..hi from ``first`` on, ``width`` at a time, and the losses of
+        their ranges, one row an end; ends and starts count from lo."""
+        hi = f.n if hi is None else hi
+        members, owned = np.concatenate([[0], np.cumsum(f.weight)]), np.concatenate([[0], np.cumsum(f.own_cover)])
+        whole = np.zeros(hi, np.int64)
+        for a in range(lo + first, hi, width):
+            ends = np.arange(a, min(a + width, hi))
+            losses = np.zeros((len(ends), ends[-1] + 1 - lo), np.int64)
+            for row, i in enumerate(ends.tolist()):
+                if i == lo + first:
+                    whole[: i + 1] = self.column(i)
+                else:
+                    whole[self.first[i] : i + 1] = self.covers[i]
+                losses[row, : i + 1 - lo] = (members[i + 1] - members[lo : i + 1]) * whole[lo : i + 1] - (owned[i + 1] - owned[lo : i + 1])
+            yield ends - lo, losses
+
+    def matrix(self, f: sc.Frontiers) -> np.ndarray:
+        """All entries at once."""
+        L = np.zeros((f.n, f.n), np.int64, "F")
+        for ends, losses in self.bands(f):
+            L[: losses.shape[1], ends] = losses.T
+        return L
+
+    def rebased(self, f: sc.Frontiers, bounds: Bounds) -> tuple["Columns", sc.Frontiers]:
+        """``rebased`` without the matrix. A start whose cover is that of the column before has
+        the same merged frontier there, so it grows by as much."""
+        grows, low_x, low_y, larger = _growth(f, bounds)
+        covers = []
+        for i in range(f.n):
+            a = self.first[i]
+            x, y = (np.minimum.accumulate(v[a : i + 1][::-1])[::-1] for v in (low_x, low_y))
+            covers.append(self.covers[i] + grows(x, y))
+        return Columns(self.first[: f.n], covers), larger
+
+
+def _growth(f: sc.Frontiers, bounds: Bounds):
+    """By how much a cover of least x and y grows with the bounds, those of all frontiers, and
+    the frontiers under the new bounds."""
     dx, dy = bounds.x - f.bounds.x, bounds.y - f.bounds.y
     low_x, low_y = f.x[f.at[:-1]], f.y[f.at[1:] - 1]
     grows = lambda x, y: dy * (f.bounds.x - x) + dx * (bounds.y - y)
-    own = f.weight * grows(low_x, low_y)
     if (f.weight > 1).any():
         raise ValueError("segments don't know the least x and y of each grid: collapse anew")
     bounds.check(f.n)
+    return grows, low_x, low_y, sc.Frontiers(f.at, f.x, f.y, f.weight, f.own_cover + f.weight * grows(low_x, low_y), bounds)
+
+
+def rebased(L: np.ndarray, f: sc.Frontiers, bounds: Bounds) -> tuple[np.ndarray, sc.Frontiers]:
+    """Matrix and frontiers under larger bounds, without a merge: a cover grows by what its
+    least x and y say, and those of a range are the least of its members."""
+    grows, low_x, low_y, larger = _growth(f, bounds)
+    own = larger.own_cover - f.own_cover
     out, owned, members = np.zeros_like(L, order="F"), np.concatenate([[0], np.cumsum(own)]), np.concatenate([[0], np.cumsum(f.weight)])
     for i in range(f.n):
         x, y = (np.minimum.accumulate(v[i::-1])[::-1] for v in (low_x, low_y))
         out[: i + 1, i] = L[: i + 1, i] + (members[i + 1] - members[: i + 1]) * grows(x, y) - (owned[i + 1] - owned[: i + 1])
-    return out, sc.Frontiers(f.at, f.x, f.y, f.weight, f.own_cover + own, bounds)
+    return out, larger
 
 
 def long_form(columns: DataFrame) -> DataFrame:
@@ -161,8 +248,7 @@ def long_form(columns: DataFrame) -> DataFrame:
 
 def as_matrix(columns: DataFrame, n: int) -> np.ndarray:
     """L[j, i], 0-based, on the driver; refused above the broadcast limit."""
-    if n * n * 8 > 4 * MAX_BROADCAST_BYTES:
-        raise ValueError("matrix too large for the driver: use optimal_ranges_layers or approx_ranges")
+    check_square(n)
     out = np.zeros((n, n), np.int64)
     t = columns.select("i", "loss").toArrow()
     flat, i = t.column(1).combine_chunks(), t.column(0).to_numpy()
