@@ -43,6 +43,64 @@ def _local(batches, keys: list[str]):
             yield from table.filter(pa.array(keep)).to_batches()
 
 
+def _least(key: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The frontiers of the groups of ``key``; small whole numbers sort as one."""
+    names, group = np.unique(key, return_inverse=True)
+    x0, y0 = int(x.min()), int(y.min())
+    wide, high = int(x.max()) - x0 + 1, int(y.max()) - y0 + 1
+    packed = len(names) * wide * high < 1 << 63
+    if packed:
+        at = np.sort((group * wide + (x - x0)) * high + (y - y0))
+        at, y = np.divmod(at, high)
+        group, x = np.divmod(at, wide)
+        x = x + x0
+    else:
+        order = np.lexsort((y, x, group))
+        group, x = group[order], x[order]
+        heights, y = np.unique(y[order], return_inverse=True)
+        high = len(heights)
+    low = np.minimum.accumulate(y - group * high)  # groups descend in blocks
+    keep = np.ones(len(y), bool)
+    keep[1:] = low[1:] < low[:-1]
+    y = y[keep]
+    return names[group[keep]], x[keep], y + y0 if packed else heights[y]
+
+
+def frontiers_by_task(points: DataFrame, key: str, x: str, axes: list[str], buffer: int = 1 << 20) -> DataFrame:
+    """axis, key, x, y: for every one of several second axes the frontiers of the groups among
+    the points that one task reads, over all of its batches. Only these need a shuffle."""
+
+    def run(batches):
+        kept = {a: [] for a in axes}
+        held = 0
+
+        def reduce():
+            for a, parts in kept.items():
+                if parts:
+                    kept[a] = [_least(*(np.concatenate(c) for c in zip(*parts, strict=True)))]
+            return sum(len(part[0]) for parts in kept.values() for part in parts)
+
+        fresh = 0
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            k, v = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            for at, a in enumerate(axes, 2):
+                kept[a].append((k, v, batch.column(at).to_numpy()))
+            fresh += batch.num_rows
+            if fresh >= max(buffer, held):
+                held, fresh = reduce(), 0
+        reduce()
+        for a, parts in kept.items():
+            for part in parts:
+                n = len(part[0])
+                for lo in range(0, n, 1 << 16):
+                    rows = [pa.array(c[lo : lo + (1 << 16)], pa.int64()) for c in part]
+                    yield pa.RecordBatch.from_arrays([pa.array([a] * len(rows[0])), *rows], ["axis", key, "x", "y"])
+
+    return points.select(F.col(key).cast("long"), F.col(x).cast("long"), *(F.col(a).cast("long") for a in axes)).mapInArrow(run, f"axis string, {key} long, x long, y long")
+
+
 def frontier(grids: DataFrame, keys: list[str] | None = None, local: bool = False, salts: int = 1) -> DataFrame:
     """Points of each group that no other point of the group dominates. Points without x or
     without y are no outcomes and are left out.

@@ -87,12 +87,34 @@ def orders_span(spark: SparkSession, sf_dir: str) -> int:
     return table(spark, sf_dir, "lineitem").agg(F.max("l_orderkey")).first()[0] + 1
 
 
+def deviates() -> tuple[Column, Column]:
+    """u1 and u2 of G3, in 0..9999, from a line's price and ship date."""
+    u1 = _clamp(F.floor((F.col("l_extendedprice") - 900) / 10.41))
+    return u1, _clamp(F.expr(f"datediff(to_date(l_shipdate), DATE'{ORIGIN}') * 10000L div 2500"))
+
+
+def other_axis(kind: str) -> Column:
+    """y of the named kind, from u1 and u2; neither shifted nor clamped."""
+    side = F.expr("(u2 - 5000) div 5")
+    return {"independent": F.col("u2"), "correlated": F.col("u1") + side, "anticorrelated": F.lit(9999) - F.col("u1") + side}[kind]
+
+
+def shifted(value: Column, shift: Column) -> Column:
+    return _clamp(value + shift)
+
+
+def common_blocks(sizes: list[int], span: int) -> Column:
+    """For each order number one, the least, of those that lie in its block at every one of the
+    sizes: n even blocks of all numbers below ``span``."""
+    number = F.col("l_orderkey").cast("long")
+    starts = [F.expr(f"((cast(l_orderkey as bigint) * {n} div {span}) * {span} + {n - 1}) div {n}") for n in sizes]
+    return F.when(number < 0, number).otherwise(F.greatest(*starts, F.lit(0).cast("long")))
+
+
 def family(spark: SparkSession, sf_dir: str, kind: str, width: int | None = None, law: str = "none", blocks: tuple[int, int] | None = None) -> DataFrame:
     """G3: t the month, or the order number div ``width``, or its block among ``blocks[0]``
     even blocks of all numbers below ``blocks[1]``; x, y in 0..9999 of the named kind."""
-    days = F.datediff(F.to_date("l_shipdate"), F.to_date(F.lit(ORIGIN)))
-    u1 = _clamp(F.floor((F.col("l_extendedprice") - 900) / 10.41))
-    u2 = _clamp(F.expr(f"datediff(to_date(l_shipdate), DATE'{ORIGIN}') * 10000L div 2500"))
+    u1, u2 = deviates()
     lines = table(spark, sf_dir, "lineitem")
     if width or blocks:
         t = F.expr(f"l_orderkey div {width}" if width else f"cast(l_orderkey as bigint) * {blocks[0]} div {blocks[1]}")
@@ -100,6 +122,4 @@ def family(spark: SparkSession, sf_dir: str, kind: str, width: int | None = None
     else:
         rows = _sold(spark, sf_dir).select((F.year("o_orderdate") * 12 + F.month("o_orderdate") - 1995 * 12 - 1).cast("long").alias("t"), u1.alias("u1"), u2.alias("u2"))
     shift = sequence_value(law, F.col("t"))
-    side = F.expr("(u2 - 5000) div 5")
-    other = {"independent": F.col("u2"), "correlated": F.col("u1") + side, "anticorrelated": F.lit(9999) - F.col("u1") + side}[kind]
-    return rows.select(F.lit(kind).alias("ds"), "t", _clamp(F.col("u1") + shift).alias("x"), _clamp(other + shift).alias("y")).distinct()
+    return rows.select(F.lit(kind).alias("ds"), "t", shifted(F.col("u1"), shift).alias("x"), shifted(other_axis(kind), shift).alias("y")).distinct()
