@@ -104,3 +104,14 @@ def family(kind: str, law: str = "none") -> str:
         f"src AS (SELECT CAST((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1 AS BIGINT) AS t, CAST(least(greatest(floor((l_extendedprice - 900) / 10.41), 0), 9999) AS BIGINT) AS u1, CAST(least(greatest((date_diff('day', DATE '1995-01-01', CAST(l_shipdate AS DATE)) * 10000) // 2500, 0), 9999) AS BIGINT) AS u2 FROM {SOLD}), "
         f"g AS (SELECT DISTINCT t, CAST(least(greatest(u1 + {shift[law]}, 0), 9999) AS BIGINT) AS x, CAST(least(greatest({other} + {shift[law]}, 0), 9999) AS BIGINT) AS y FROM src)"
     )
+
+
+def synthetic(kind: str, n: int) -> str:
+    """Frontiers of one outcome a line, in n even blocks of order numbers."""
+    side = "CAST(floor((u2 - 5000) / 5.0) AS BIGINT)"
+    other = {"independent": "u2", "correlated": f"u1 + {side}", "anticorrelated": f"9999 - u1 + {side}"}[kind]
+    return (
+        f"WITH src AS (SELECT CAST(l_orderkey AS BIGINT) * {n} // (SELECT max(l_orderkey) + 1 FROM lineitem) AS t, CAST(least(greatest(floor((l_extendedprice - 900) / 10.41), 0), 9999) AS BIGINT) AS u1, CAST(least(greatest((date_diff('day', DATE '1995-01-01', CAST(l_shipdate AS DATE)) * 10000) // 2500, 0), 9999) AS BIGINT) AS u2 FROM lineitem), "
+        f"a AS (SELECT t, u1 AS x, min(least(greatest({other}, 0), 9999)) AS y FROM src GROUP BY t, u1), b AS (SELECT *, {low('t')} AS pm FROM a) "
+        f"SELECT '{kind}' AS ds, CAST(t AS BIGINT) AS t, x, CAST(y AS BIGINT) AS y FROM b WHERE pm IS NULL OR y < pm"
+    )

@@ -1,6 +1,7 @@
-"""A Python data source of synthetic outcomes: ``spark.read.format("tradeoff_synth")``.
+"""Synthetic outcomes of a named kind from two deviates, those of given rows or drawn ones.
 
-Options: n (values of t), size (outcomes per grid), kind (independent, correlated,
+``of_rows`` takes the deviates of a table. A Python data source draws them:
+``spark.read.format("tradeoff_synth")``; options: n (values of t), size (outcomes per grid), kind (independent, correlated,
 anticorrelated), seed, partitions. Every partition draws its own values of t.
 """
 
@@ -8,16 +9,33 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 SCHEMA = "ds string, t long, x long, y long"
 
 
+def second(kind: str, u: np.ndarray, v: np.ndarray) -> np.ndarray:
+    """y of the kind beside x = u, both in 0..9999."""
+    y = {"independent": v, "correlated": u + (v - 5000) // 5, "anticorrelated": 9999 - u + (v - 5000) // 5}[kind]
+    return np.clip(y, 0, 9999)
+
+
+def of_rows(rows: DataFrame, kind: str) -> DataFrame:
+    """One outcome for every row (t, u, v)."""
+
+    def run(batches):
+        for batch in batches:
+            t, u, v = (batch.column(k).to_numpy() for k in range(3))
+            yield pa.RecordBatch.from_arrays([pa.array([kind] * len(t), pa.string()), pa.array(t), pa.array(u), pa.array(second(kind, u, v))], ["ds", "t", "x", "y"])
+
+    return rows.select("t", "u", "v").mapInArrow(run, SCHEMA)
+
+
 def draw(kind: str, size: int, t: int, seed: int) -> tuple[np.ndarray, np.ndarray]:
     rng = np.random.default_rng([seed, t])
     u, v = rng.integers(0, 10_000, size), rng.integers(0, 10_000, size)
-    y = {"independent": v, "correlated": u + (v - 5000) // 5, "anticorrelated": 9999 - u + (v - 5000) // 5}[kind]
-    return u, np.clip(y, 0, 9999)
+    return u, second(kind, u, v)
 
 
 class SynthSource(DataSource):
